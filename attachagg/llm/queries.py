@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, packing, tokens
+from . import decontaminate, packing, quality, tokens
 
 
 def queries() -> dict:
     return {
+        "op5_divergence": quality.op5_divergence,
         "op6_token_counts": tokens.op6_token_counts,
         "op7_best_two_fit": packing.op7_best_two_fit,
         "op8_decontaminate": decontaminate.op8_decontaminate,
