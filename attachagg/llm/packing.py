@@ -36,7 +36,7 @@ from .common import slices, stored, table
 
 CAPACITY = 2048
 CACHE_ROWS = 600_000
-BUCKET_ROWS = 50_000
+BUCKET_ROWS = 2_000
 #: Lower-case Latin letters up to U+024F whose lower case is themselves; the tokenizer's published split.
 LETTER = "a-zß-öø-ÿ"
 SPLIT = re.compile(rf"'(?:[sdtm]|re|ve|ll)|[{LETTER}]+|[0-9]|[^{LETTER}0-9]+")
