@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontaminate, packing, passages, quality, tokens, toxicity
+from . import decontaminate, jaccard, packing, passages, quality, tokens, toxicity
 
 
 def queries() -> dict:
     return {
         "op2_repeated_passages": passages.op2_repeated_passages,
+        "op3_prefix_tree_join": jaccard.op3_prefix_tree_join,
         "op4_toxicity": toxicity.op4_toxicity,
         "op5_divergence": quality.op5_divergence,
         "op6_token_counts": tokens.op6_token_counts,
