@@ -1,21 +1,24 @@
 """Exact self-join of shingle sets at a Jaccard threshold, with prefix trees.
 
 A document's set holds its distinct five-word shingles. All shingles have one global order: those met
-often come last, the rest go by a random hash. The first ``PREFIX`` of a set in that order are its
-prefix, and two neighbours in it make a key.
+often come last, the rest go by a random hash. The first of a set in that order are its prefix.
+Sets of at most ``STORED`` shingles have a key for each of the shingles by which the standard prefix
+filter finds every partner of that kind; longer sets, and those near that size, a key for each two
+neighbours among their first ``PREFIX`` infrequent shingles.
 
 1. Documents with equal sets form a class; only its smallest document goes on.
 2. Classes that share a key meet. First each is compared with the smallest of the key: of a large
    family nearly all become one component at once, by links and not by pairs.
-3. Where other members of a key are still in different components, the prefixes of a block of them are
+   What is left outside a key's largest component then meets a member of that.
+3. Where members of a key are still in different components, the prefixes of a block of them are
    stored in a trie. Each member runs through it, sharing the overlap of common beginnings; a branch
    ends when what is left of both prefixes cannot reach the overlap needed, or when all below is in
    the member's own component.
 4. Candidates are verified on the whole sets. Links form components by distributed star contraction.
 
-Is a link ever lost? Of prefixes that hold the whole set, never. Else two sets with a similarity of
-0.8 would have to share no two neighbouring shingles among 48 random ones, or fewer than a third
-of them, which has a probability of less than 1e-8 a link (and much less above 0.8).
+Is a link ever lost? Between short sets, never. Else two sets with a similarity of 0.8 would have to
+share no two neighbours among 40 random shingles, or fewer than a third of them, which has a
+probability of about 1e-11 a link (and much less above 0.8).
 
 Blocks bound what a task holds: a key with more members is dealt over more blocks, and only members
 outside its largest component visit other blocks than their own.
@@ -27,6 +30,7 @@ is linked with nothing and has no component; extra columns are ignored.
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator
 from itertools import groupby
 
@@ -40,9 +44,10 @@ from .graph import components
 
 SHINGLE = 5
 NUM, DEN = 80, 100  # the threshold as a fraction
-PREFIX, STORED, COUNTED = 48, 80, 56
+PREFIX, STORED, COUNTED = 40, 96, 48
 HEAVY_ROWS, HEAVY_COUNT = 200_000, 64
 BLOCK = 2048
+ROUNDS = 1
 _TOP = np.uint64(1 << 63)
 
 
@@ -90,9 +95,15 @@ def prefix(low: np.ndarray, n: int, often: np.ndarray) -> np.ndarray:
     return own[:PREFIX]
 
 
-def keys(p: np.ndarray) -> np.ndarray:
-    """A key for each two neighbours of a prefix; for a single shingle none: equal sets are one class."""
-    return mix(p[:-1] * np.uint64(0x9E3779B97F4A7C15) + mix(p[1:]))
+def keys(p: np.ndarray, n: int) -> np.ndarray:
+    """Keys under which the partners of a set meet it: single shingles of short sets, neighbours of long ones."""
+    out = []
+    if n <= STORED:
+        out.append(mix(p[: n - -(-NUM * n // DEN) + 1] ^ np.uint64(0xA5A5A5A5A5A5A5A5)))
+    if n * DEN >= NUM * (STORED + 1):
+        p = p[p < _TOP]
+        out.append(mix(p[:-1] * np.uint64(0x9E3779B97F4A7C15) + mix(p[1:])))
+    return np.concatenate(out)
 
 
 def _prefixed(nodes: DataFrame, often) -> DataFrame:
@@ -102,7 +113,7 @@ def _prefixed(nodes: DataFrame, often) -> DataFrame:
             flat, off = lows.flatten().to_numpy().view(np.uint64), np.concatenate([[0], np.cumsum(lows.value_lengths().to_numpy())])
             n = b.column(2).to_numpy()
             ps = [prefix(flat[off[k] : off[k + 1]], n[k], often.value) for k in range(b.num_rows)]
-            ks = [keys(p) for p in ps]
+            ks = [keys(p, k) for p, k in zip(ps, n.tolist(), strict=True)]
             lists = [pa.array([signed(x) for x in y], pa.list_(pa.int64())) for y in (ps, ks)]
             yield pa.RecordBatch.from_arrays([*b.columns[:3], *lists], ["node", "th", "n", "prefix", "keys"])
 
@@ -181,10 +192,13 @@ def needed(la: int, na: int, lb: int, nb: int) -> int:
 def block_pairs(rows: list[dict]) -> set[tuple[int, int]]:
     """Candidate pairs of one block: members against members, and visitors against members."""
     trie, out = Trie(), set()
-    rows = sorted(rows, key=lambda r: (r["visitor"], r["n"], r["node"]))
+    # Those of the commonest component go in first: they needn't meet each other.
+    most = Counter(r["c"] for r in rows if not r["visitor"]).most_common(1)
+    main = most[0][0] if most else None
+    rows = sorted(rows, key=lambda r: (r["visitor"], r["c"] != main, r["n"], r["node"]))
     for k, r in enumerate(rows):
         p = r["order"]
-        for x in trie.search(p, len(p) // 3, r["c"]):
+        for x in trie.search(p, len(p) // 3, r["c"]) if r["visitor"] or r["c"] != main else ():
             other = rows[x]
             if other["c"] == r["c"] or min(other["n"], r["n"]) * DEN < NUM * max(other["n"], r["n"]):
                 continue
@@ -237,22 +251,37 @@ def find_links(docs: DataFrame, sets: DataFrame, size: int = SHINGLE, block: int
 
     met = members.select("node").distinct().join(cut.select("node", "th"), "node")
     texts = stored(docs.withColumnRenamed("doc_id", "node").join(met.hint("shuffle_hash"), ["node", "th"]).dropDuplicates(["node", "th"]).select("node", "text"))
-    first = stored(verified(stars, texts, size))
-
-    # Keys of three and more whose other members are not all in one component yet.
-    joined = components(first)
-    rest = members.where("k > 2 AND node <> head").join(joined, "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("c"))
-    by_c = rest.groupBy("key", "c").agg(F.count(F.lit(1)).alias("k"))
-    open_keys = by_c.groupBy("key").agg(F.sum("k").alias("k"), F.count(F.lit(1)).alias("cs"), F.max_by("c", "k").alias("main")).where("cs > 1")
-    blocks = F.ceil(F.col("k") / F.lit(block)).cast("int")
-    rest = rest.join(open_keys.select("key", "main", blocks.alias("blocks")), "key")
+    links = stored(verified(stars, texts, size))
+
+    # Then members outside a key's largest component with one member of that, by a hash of the round.
+    for turn in range(ROUNDS):
+        rest = _undecided(members, links)
+        pick = rest.where("c = main").groupBy("key").agg(F.min_by(F.struct("node", "n"), F.xxhash64("node", F.lit(turn))).alias("pick"))
+        pairs = rest.where("c <> main").join(pick, "key").where(F.least("n", "pick.n") * DEN >= F.greatest("n", "pick.n") * NUM)
+        pairs = pairs.select(F.least("node", "pick.node").alias("a"), F.greatest("node", "pick.node").alias("b")).distinct()
+        links = stored(links.unionByName(verified(stored(pairs), texts, size)).distinct())
+
+    # At last each with each that isn't in its component, by tries in blocks.
+    rest = _undecided(members, links).withColumn("blocks", F.ceil(F.col("k") / F.lit(block)).cast("int"))
     own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
     visits = F.when(F.col("c") == F.col("main"), F.array(F.col("own"))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))
     rest = rest.withColumn("own", own).withColumn("block", F.explode(visits)).withColumn("visitor", F.col("block") != F.col("own"))
     rest = rest.select("key", "block", "node", "n", "c", "visitor").join(cut.select("node", "prefix"), "node")
     pairs = _tree_pairs(rest).distinct()
     second = stored(verified(stored(pairs), texts, size))
-    return nodes.select("n", "h1", "h2", "node"), first.unionByName(second)
+    return nodes.select("n", "h1", "h2", "node"), links.unionByName(second)
+
+
+def _undecided(members: DataFrame, links: DataFrame) -> DataFrame:
+    """(key, node, n, c, main, k) of keys with members in several components.
+
+    Keys of two are decided by then, and the smallest node of a key has been compared with all.
+    """
+    found = members.where("k > 2 AND node <> head").join(components(links), "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("c"))
+    found = stored(found)
+    by_c = found.groupBy("key", "c").agg(F.count(F.lit(1)).alias("k"))
+    several = by_c.groupBy("key").agg(F.sum("k").alias("k"), F.count(F.lit(1)).alias("cs"), F.max_by("c", F.struct("k", "c")).alias("main")).where("cs > 1")
+    return found.join(several.select("key", "main", "k"), "key")
 
 
 def similar_components(docs: DataFrame, size: int = SHINGLE, block: int = BLOCK) -> DataFrame:
