@@ -8,7 +8,6 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable
-from datetime import datetime
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -245,6 +244,7 @@ def date_range(e: Expr, year: str, day: str) -> Expr | None:
         x, y, op = y, x, {"<": ">", "<=": ">=", ">": "<", ">=": "<="}.get(op, op)
     if x.kind != "R" or x.op != year or y.kind != "lit" or not isinstance(y.op, int):
         return None
-    first, after = lit(datetime(y.op, 1, 1)), lit(datetime(y.op + 1, 1, 1))
+    # As text, Spark turns them into the column's own kind, which scans understand.
+    first, after = lit(f"{y.op:04}-01-01"), lit(f"{y.op + 1:04}-01-01")
     d = R(day)
     return {"=": (d >= first) & (d < after), "<": d < first, "<=": d < after, ">": d >= after, ">=": d >= first}[op]

@@ -97,10 +97,9 @@ def split(on: Expr) -> Split:
     return out
 
 
-def with_ranges(conditions: list[Expr], detail: Detail) -> list[Expr]:
-    """Conditions on a year, with the range of its date beside them: that one reaches the scan."""
-    extra = [r for c in conditions for y, d in detail.date_parts.items() if (r := date_range(c, y, d)) is not None]
-    return [*conditions, *extra]
+def ranges(conditions: list[Expr], detail: Detail) -> list[Expr]:
+    """What conditions on a year say about its date."""
+    return [r for c in conditions for y, d in detail.date_parts.items() if (r := date_range(c, y, d)) is not None]
 
 
 def _own(name: str) -> Column:
@@ -164,8 +163,8 @@ class Plan:
     # ---- lowering
     def to_df(self) -> DataFrame:
         base = self.base
-        if not base.unique and (not base.gids or base.gids):
-            plain = Plan(replace(base, df=base.df.distinct(), unique=True), self.phases, self.options)
+        if not base.unique:
+            plain = Plan(replace(base, df=base.df.distinct(), unique=True, row_key=tuple(base.df.columns)), self.phases, self.options)
             made = plain.to_df() if self.phases else base.df
             return _join_back(base.df, made, base.df.columns) if self.phases else base.df
         columns = [*base.df.columns, *(n for p in self.phases for n in p.names())]
@@ -232,7 +231,11 @@ def _filter(phases: Sequence[Phase], splits: list[Split], options: Options) -> C
     if not options.pushdown or not all(s.detail for s in splits):
         return None
     detail = phases[0].detail
-    whole = any_of([all_of(with_ranges(s.detail, detail)) for s in splits])
+    whole = any_of([all_of(s.detail) for s in splits])
+    # Ranges stand apart: scans take a disjunction only if they understand all of it.
+    by_phase = [ranges(s.detail, detail) for s in splits]
+    if all(by_phase):
+        whole = whole & any_of([all_of(x) for x in by_phase])
     return whole.col(_own, _own)
 
 
@@ -285,7 +288,7 @@ def _hashed(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Spl
 def _needed(phases: Sequence[Phase], detail: Detail) -> list[str]:
     want = {n for p in phases for s, n in set().union(p.on.refs(), *(a.refs() for a in p.aggs)) if s == "R"}
     for p in phases:
-        want |= {n for s, n in set().union(*(e.refs() for e in p.bins or ()if isinstance(e, Expr))) if s == "R"} if p.bins else set()
+        want |= {n for s, n in set().union(*(e.refs() for e in p.bins or () if isinstance(e, Expr))) if s == "R"} if p.bins else set()
     want |= {d for y, d in detail.date_parts.items() if y in want}
     return [c for c in detail.df.columns if c in want] or detail.df.columns[:1]
 
@@ -296,7 +299,7 @@ def _joined(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Spl
     if (condition := _filter(phases, splits, options)) is not None:
         rows = rows.where(condition)
     rows = rows.select(*(_own(c).alias(f"{D}{c}") for c in _needed(phases, detail)))
-    keys = [*base.dims] if base.unique and base.gids is None else df.columns
+    keys = [*(base.row_key or base.dims)] if base.unique and base.gids is None else df.columns
     reads = {n for p in phases for n in p.reads()} | {n for p in phases for e in (p.bins or ())[:2] for _, n in e.refs()}
     side = df.select(*dict.fromkeys([*keys, *(c for c in df.columns if c in reads)]))
     equal = splits[0].equal if strategy != "probe" else []

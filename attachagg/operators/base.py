@@ -40,6 +40,8 @@ class Base:
     gids: tuple[int, ...] | None = None
     #: The detail of which this is exactly the set of keys.
     keys_of: Detail | None = None
+    #: What names a row, where the dimensions alone don't.
+    row_key: tuple[str, ...] | None = None
 
     # ---- constructors
     @staticmethod
@@ -118,9 +120,6 @@ class Base:
             return [(0, self.dims, self.df)]
         return [(m, kept(self.dims, m), self.df.where(F.col(GID) == m)) for m in self.gids]
 
-    def expected(self) -> set[str]:
-        return {*self.df.columns}
-
 
 def mask(dims, keep) -> int:
     return sum(1 << (len(dims) - 1 - k) for k, d in enumerate(dims) if d not in keep)
