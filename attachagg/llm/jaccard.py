@@ -8,20 +8,19 @@ neighbours among their first ``PREFIX`` infrequent shingles.
 
 1. Documents with equal sets form a class; only its smallest document goes on.
 2. Classes that share a key meet. First each is compared with the smallest of the key: of a large
-   family nearly all become one component at once, by links and not by pairs.
-   What is left outside a key's largest component then meets a member of that.
-3. Where members of a key are still in different components, the prefixes of a block of them are
-   stored in a trie. Each member runs through it, sharing the overlap of common beginnings; a branch
-   ends when what is left of both prefixes cannot reach the overlap needed, or when all below is in
-   the member's own component.
-4. Candidates are verified on the whole sets. Links form components by distributed star contraction.
+   family most become one component at once, by links and not by pairs.
+3. Keys whose other members are still in different components join these into families. A block of a
+   family's sets is stored in a trie, and all members outside the family's largest component walk
+   through it together: a node's overlap with each of them comes from its parent's, and a branch ends
+   for those which what is left cannot bring to the overlap needed, or whose component is all below.
+4. Links, verified on the whole sets, form components by distributed star contraction.
 
 Is a link ever lost? Between short sets, never. Else two sets with a similarity of 0.8 would have to
-share no two neighbours among 40 random shingles, or fewer than a third of them, which has a
-probability of about 1e-11 a link (and much less above 0.8).
+share no two neighbours among 40 random shingles, which has a probability of about 1e-11 a link (and
+much less above 0.8).
 
-Blocks bound what a task holds: a key with more members is dealt over more blocks, and only members
-outside its largest component visit other blocks than their own.
+Blocks bound what a task holds: a larger family is dealt over more blocks, and only members outside
+its largest component visit other blocks than their own, in chunks.
 
 Defined cases: texts without words have an empty set and are linked with nothing; with fewer than
 five words the whole sequence is the one shingle; rows that repeat an id are one document; a null id
@@ -32,7 +31,7 @@ from __future__ import annotations
 
 from collections import Counter
 from collections.abc import Iterator
-from itertools import groupby
+from itertools import chain, groupby, islice
 
 import numpy as np
 import pyarrow as pa
@@ -46,8 +45,8 @@ SHINGLE = 5
 NUM, DEN = 80, 100  # the threshold as a fraction
 PREFIX, STORED, COUNTED = 40, 96, 48
 HEAVY_ROWS, HEAVY_COUNT = 200_000, 64
-BLOCK = 2048
-ROUNDS = 1
+#: Shingles in the trie of a block, and of a chunk of queries.
+BLOCK, CHUNK = 200_000, 100_000
 _TOP = np.uint64(1 << 63)
 
 
@@ -106,18 +105,15 @@ def keys(p: np.ndarray, n: int) -> np.ndarray:
     return np.concatenate(out)
 
 
-def _prefixed(nodes: DataFrame, often) -> DataFrame:
+def _keyed(nodes: DataFrame, often) -> DataFrame:
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             lows = b.column(3)
             flat, off = lows.flatten().to_numpy().view(np.uint64), np.concatenate([[0], np.cumsum(lows.value_lengths().to_numpy())])
-            n = b.column(2).to_numpy()
-            ps = [prefix(flat[off[k] : off[k + 1]], n[k], often.value) for k in range(b.num_rows)]
-            ks = [keys(p, k) for p, k in zip(ps, n.tolist(), strict=True)]
-            lists = [pa.array([signed(x) for x in y], pa.list_(pa.int64())) for y in (ps, ks)]
-            yield pa.RecordBatch.from_arrays([*b.columns[:3], *lists], ["node", "th", "n", "prefix", "keys"])
+            ks = [keys(prefix(flat[off[k] : off[k + 1]], n, often.value), n) for k, n in enumerate(b.column(2).to_pylist())]
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array([signed(x) for x in ks], pa.list_(pa.int64()))], ["node", "th", "n", "keys"])
 
-    return nodes.mapInArrow(cut, "node long, th long, n long, prefix array<long>, keys array<long>")
+    return nodes.mapInArrow(cut, "node long, th long, n long, keys array<long>")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, size: int = SHINGLE) -> DataFrame:
@@ -142,7 +138,7 @@ def verified(pairs: DataFrame, texts: DataFrame, size: int = SHINGLE) -> DataFra
 
 
 class Trie:
-    """Prefixes of a block's members in the global order; every node knows the lengths and components below."""
+    """Sets of a block's members in the global order; every node knows what is left and the components below."""
 
     __slots__ = ("below", "component", "deepest", "members")
 
@@ -152,9 +148,9 @@ class Trie:
         self.deepest = 0  # most shingles left on a way down
         self.component: int | None = None  # of all below; -1 if they differ
 
-    def add(self, p: list[int], member: int, component: int) -> None:
-        node, left = self, len(p)
-        for t in [*p, None]:
+    def add(self, shingles: list[int], member: int, component: int) -> None:
+        node, left = self, len(shingles)
+        for t in [*shingles, None]:
             node.deepest = max(node.deepest, left)
             node.component = component if node.component in (None, component) else -1
             if t is None:
@@ -163,125 +159,134 @@ class Trie:
                 node = node.below.setdefault(t, Trie())
                 left -= 1
 
-    def search(self, p: list[int], need: int, component: int) -> list[int]:
-        """Members that share ``need`` shingles with ``p`` and are not known to be in ``component``."""
-        found, n = [], len(p)
-        stack = [(self, 0, 0)]
+    def search(self, sets: list[list[int]], need: list[int], component: list[int]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(member, queries, overlaps) of pairs with at least ``need`` shared shingles, not known to be in one component."""
+        n = len(sets)
+        holders: dict[int, list[int]] = {}
+        for k, p in enumerate(sets):
+            for t in p:
+                holders.setdefault(t, []).append(k)
+        least, own = np.array(need, np.int32), np.array(component, np.int64)
+        stack = [(self, np.zeros(n, np.int32))]
         while stack:
-            node, at, common = stack.pop()
-            if node.component == component or common + min(n - at, node.deepest) < need:
+            node, common = stack.pop()
+            alive = common + node.deepest >= least
+            if node.component != -1:
+                alive &= own != node.component
+            if not alive.any():
                 continue
-            if common >= need:
-                found += node.members
+            if node.members:
+                found = np.flatnonzero(alive & (common >= least))
+                if len(found):
+                    for m in node.members:
+                        yield m, found, common[found]
             for t, child in node.below.items():
-                i = at
-                while i < n and p[i] < t:
-                    i += 1
-                hit = i < n and p[i] == t
-                stack.append((child, i + hit, common + hit))
-        return found
-
-
-def needed(la: int, na: int, lb: int, nb: int) -> int:
-    """Shingles that two prefixes share if their sets reach the threshold: all that are needed, or a third."""
-    if la == na and lb == nb:
-        return -(-NUM * (na + nb) // (NUM + DEN))
-    return min(la, lb) // 3
-
-
-def block_pairs(rows: list[dict]) -> set[tuple[int, int]]:
-    """Candidate pairs of one block: members against members, and visitors against members."""
-    trie, out = Trie(), set()
-    # Those of the commonest component go in first: they needn't meet each other.
-    most = Counter(r["c"] for r in rows if not r["visitor"]).most_common(1)
-    main = most[0][0] if most else None
-    rows = sorted(rows, key=lambda r: (r["visitor"], r["c"] != main, r["n"], r["node"]))
-    for k, r in enumerate(rows):
-        p = r["order"]
-        for x in trie.search(p, len(p) // 3, r["c"]) if r["visitor"] or r["c"] != main else ():
-            other = rows[x]
-            if other["c"] == r["c"] or min(other["n"], r["n"]) * DEN < NUM * max(other["n"], r["n"]):
-                continue
-            if len(other["set"] & r["set"]) >= needed(len(p), r["n"], len(other["order"]), other["n"]):
-                out.add((min(other["node"], r["node"]), max(other["node"], r["node"])))
-        if not r["visitor"]:
-            trie.add(p, k, r["c"])
-    return out
+                who = holders.get(t)
+                if who is None:
+                    stack.append((child, common))
+                else:
+                    more = common.copy()
+                    more[who] += 1
+                    stack.append((child, more))
+
 
+Row = tuple[int, int, list[int]]  # node, component, set
 
-def _tree_pairs(members: DataFrame) -> DataFrame:
-    """Candidates among ``members`` (key, block, node, n, c, visitor, prefix), dealt and sorted by block."""
+
+def block_links(members: list[Row], visitors: Iterator[Row]) -> Iterator[tuple[int, int]]:
+    """Links of one block: its members with each other, and visitors with its members."""
+    # Those of the commonest component go in only: they needn't meet each other.
+    most = Counter(c for _, c, _ in members).most_common(1)
+    main = most[0][0] if most else None
+    trie = Trie()
+    for k, (_, c, own) in enumerate(members):
+        trie.add(own, k, c)
+    asking = chain((r for r in members if r[1] != main), visitors)
+    for queries in chunks(asking):
+        need = [-(-NUM * len(own) // DEN) for _, _, own in queries]
+        for m, found, common in trie.search([r[2] for r in queries], need, [r[1] for r in queries]):
+            node, c, own = members[m]
+            for k, n in zip(found.tolist(), common.tolist(), strict=True):
+                other = queries[k]
+                if other[1] != c and other[0] != node and DEN * n >= NUM * (len(own) + len(other[2]) - n):
+                    yield min(node, other[0]), max(node, other[0])
+
+
+def chunks(rows: Iterator[Row]) -> Iterator[list[Row]]:
+    """Rows in lists of at most CHUNK shingles, or one row."""
+    out, size = [], 0
+    for r in rows:
+        if out and size + len(r[2]) > CHUNK:
+            yield out
+            out, size = [], 0
+        out.append(r)
+        size += len(r[2])
+    if out:
+        yield out
+
+
+def _tree_links(members: DataFrame, size: int) -> DataFrame:
+    """Links among ``members`` (family, block, visitor, node, c, text), dealt and sorted by block."""
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def rows() -> Iterator[dict]:
-            for b in batches:
-                yield from b.to_pylist()
-
-        for _, own in groupby(rows(), key=lambda r: (r["key"], r["block"])):
-            group = list(own)
-            for r in group:
-                r["order"] = [x & 0xFFFFFFFFFFFFFFFF for x in r["prefix"]]
-                r["set"] = frozenset(r["order"])
-            if pairs := sorted(block_pairs(group)):
-                a, b = zip(*pairs, strict=True)
+        def rows() -> Iterator[tuple[tuple[int, int], bool, Row]]:
+            for b in slices(batches):
+                where, h, n = _sets(b, 5, size)
+                first = np.concatenate([[0], np.cumsum(n)])
+                del where
+                for k, (family, block, visitor, node, c) in enumerate(zip(*(b.column(i).to_pylist() for i in range(5)), strict=True)):
+                    yield (family, block), visitor, (node, c, h[first[k] : first[k + 1]].tolist())
+
+        for _, own in groupby(rows(), key=lambda r: r[0]):
+            stays, late = [], []
+            for _, visitor, r in own:
+                if visitor:
+                    late = [r]
+                    break
+                stays.append(r)
+            links = sorted(set(block_links(stays, chain(late, (r for _, _, r in own)))))
+            if links:
+                a, b = zip(*links, strict=True)
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    dealt = members.repartition(F.col("key"), F.col("block")).sortWithinPartitions("key", "block")
+    dealt = members.repartition(F.col("family"), F.col("block")).sortWithinPartitions("family", "block", "visitor")
     return dealt.mapInArrow(join, "a long, b long")
 
 
 def find_links(docs: DataFrame, sets: DataFrame, size: int = SHINGLE, block: int = BLOCK) -> tuple[DataFrame, DataFrame]:
     """Classes (n, h1, h2, node) of equal sets, and links (a, b) that join what is similar.
 
-    Links whose ends are already joined by others may be left out.
+    Links whose ends are already joined by others may be left out. ``block``: shingles in a block.
     """
     spark = docs.sparkSession
     some = sets.where("n > 0 AND doc_id IS NOT NULL")
     classes = some.groupBy("n", "h1", "h2").agg(F.min(F.struct("doc_id", "th")).alias("at"), F.first("low").alias("low"))
     nodes = stored(classes.select(F.col("at.doc_id").alias("node"), F.col("at.th").alias("th"), "n", "low", "h1", "h2"))
     often = spark.sparkContext.broadcast(heavy(nodes))
-    cut = stored(_prefixed(nodes.select("node", "th", "n", "low"), often))
-
-    keyed_rows = cut.select(F.explode("keys").alias("key"), "node", "n")
+    keyed_rows = _keyed(nodes.select("node", "th", "n", "low"), often).select(F.explode("keys").alias("key"), "node", "th", "n")
     shared = keyed_rows.groupBy("key").agg(F.count(F.lit(1)).alias("k"), F.min(F.struct("node", "n")).alias("head"), F.max("node").alias("last"))
     shared = shared.where("k > 1 AND head.node < last").select("key", "k", F.col("head.node").alias("head"), F.col("head.n").alias("head_n"))
     members = stored(keyed_rows.join(shared, "key"))
     near = (F.least("n", "head_n") * DEN) >= (F.greatest("n", "head_n") * NUM)
     stars = stored(members.where((F.col("node") != F.col("head")) & near).select(F.col("head").alias("a"), F.col("node").alias("b")).distinct())
 
-    met = members.select("node").distinct().join(cut.select("node", "th"), "node")
+    met = members.select("node", "th").distinct()
     texts = stored(docs.withColumnRenamed("doc_id", "node").join(met.hint("shuffle_hash"), ["node", "th"]).dropDuplicates(["node", "th"]).select("node", "text"))
     links = stored(verified(stars, texts, size))
 
-    # Then members outside a key's largest component with one member of that, by a hash of the round.
-    for turn in range(ROUNDS):
-        rest = _undecided(members, links)
-        pick = rest.where("c = main").groupBy("key").agg(F.min_by(F.struct("node", "n"), F.xxhash64("node", F.lit(turn))).alias("pick"))
-        pairs = rest.where("c <> main").join(pick, "key").where(F.least("n", "pick.n") * DEN >= F.greatest("n", "pick.n") * NUM)
-        pairs = pairs.select(F.least("node", "pick.node").alias("a"), F.greatest("node", "pick.node").alias("b")).distinct()
-        links = stored(links.unionByName(verified(stored(pairs), texts, size)).distinct())
-
-    # At last each with each that isn't in its component, by tries in blocks.
-    rest = _undecided(members, links).withColumn("blocks", F.ceil(F.col("k") / F.lit(block)).cast("int"))
+    # Keys of two are decided now, and the smallest node of a key has met all others.
+    rest = stored(members.where("k > 2 AND node <> head").join(components(links), "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("c")))
+    several = rest.groupBy("key").agg(F.min("node").alias("first"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo < hi").select("key", "first")
+    rest = stored(rest.join(several, "key"))
+    families = components(rest.select(F.col("node").alias("a"), F.col("first").alias("b")).distinct())
+    rest = rest.select("node", "n", "c").distinct().join(families.withColumnRenamed("component", "family"), "node")
+    by_c = rest.groupBy("family", "c").agg(F.count(F.lit(1)).alias("k"), F.sum("n").alias("n"))
+    sizes = by_c.groupBy("family").agg(F.max_by("c", F.struct("k", "c")).alias("main"), F.ceil(F.sum("n") / F.lit(block)).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
     visits = F.when(F.col("c") == F.col("main"), F.array(F.col("own"))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))
-    rest = rest.withColumn("own", own).withColumn("block", F.explode(visits)).withColumn("visitor", F.col("block") != F.col("own"))
-    rest = rest.select("key", "block", "node", "n", "c", "visitor").join(cut.select("node", "prefix"), "node")
-    pairs = _tree_pairs(rest).distinct()
-    second = stored(verified(stored(pairs), texts, size))
-    return nodes.select("n", "h1", "h2", "node"), links.unionByName(second)
-
-
-def _undecided(members: DataFrame, links: DataFrame) -> DataFrame:
-    """(key, node, n, c, main, k) of keys with members in several components.
-
-    Keys of two are decided by then, and the smallest node of a key has been compared with all.
-    """
-    found = members.where("k > 2 AND node <> head").join(components(links), "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("c"))
-    found = stored(found)
-    by_c = found.groupBy("key", "c").agg(F.count(F.lit(1)).alias("k"))
-    several = by_c.groupBy("key").agg(F.sum("k").alias("k"), F.count(F.lit(1)).alias("cs"), F.max_by("c", F.struct("k", "c")).alias("main")).where("cs > 1")
-    return found.join(several.select("key", "main", "k"), "key")
+    rest = rest.join(sizes, "family").withColumn("own", own).withColumn("block", F.explode(visits)).withColumn("visitor", F.col("block") != F.col("own"))
+    rest = rest.join(texts, "node").select("family", "block", "visitor", "node", "c", "text")
+    return nodes.select("n", "h1", "h2", "node"), links.unionByName(stored(_tree_links(rest, size)))
 
 
 def similar_components(docs: DataFrame, size: int = SHINGLE, block: int = BLOCK) -> DataFrame:
