@@ -428,7 +428,7 @@ def test_fuzzy_lines(spark, none):
     rnd = random.Random(8)
     words = vocabulary(6)
     line = lambda n: " ".join(rnd.choice(words) for _ in range(n))
-    a, b, c = line(40), line(30), line(9)
+    a, b, c = line(40), line(30).replace("ß", "s"), line(9)  # upper case of ß is two letters
     near = a.split()
     near[7] = "changed"
     rows = [
