@@ -11,8 +11,9 @@ phases; nothing runs until ``to_df``. Lowering a plan:
 
    hash           no rest: aggregate the detail by its keys, then join the few groups to the base
    self           hash, where the base is just the detail's keys: the groups are the answer
-   indexed_probe  a rest: join the detail with the broadcast base by equalities, then aggregate
-   join           the same without broadcast, for bases beyond ``Options.broadcast_rows``
+   indexed_probe  a rest: join the detail with the base by equalities, then aggregate; Spark broadcasts
+                  the base if it turns out small
+   join           the same by shuffle
    probe          no equality: nested-loop join with the broadcast base
    range          a range on one detail column: bins make it an equality
    multipass      the base in pieces, one pass each
@@ -171,11 +172,10 @@ class Plan:
         if base.gids and self.phases:
             if self.options.rollup and self.options.self_base and (rolled := self._rolled_up()) is not None:
                 return rolled.select(*map(_own, columns))
-            parts = []
-            for m, dims, rows in base.pieces():
-                piece = Plan(replace(base, df=rows, gids=None, keys_of=None), tuple(replace(p, on=_at_level(p.on, base.dims, dims)) for p in self.phases), self.options)
-                parts.append(piece.to_df())
-            return reduce(DataFrame.unionByName, parts).select(*map(_own, columns))
+            df = base.df
+            for p in self.passes():
+                df = self._by_level(df, p)
+            return df.select(*map(_own, columns))
         df = base.df
         for k, p in enumerate(self.passes()):
             families: dict[str, list[int]] = {}
@@ -195,19 +195,45 @@ class Plan:
             return _joined(df, self.base, phases, splits, strategy, self.options)
         return _hashed(df, self.base, phases, splits, self.options, first and len(df.columns) == len(self.base.df.columns))
 
+    def _levels_suffice(self, own: list[int]) -> bool:
+        """Whether a pass asks only for mergeable aggregates of the cells that the base's dimensions name."""
+        lifted = sorted(f"{_dim(d, 'B').key()}={_dim(d, 'R').key()}" for d in self.base.dims)
+        for p in (self.phases[i] for i in own):
+            s = split(p.on)
+            if s.rest or s.base or sorted(f"{b.key()}={r.key()}" for b, r, _ in s.equal) != lifted or not all(a.mergeable for a in p.aggs):
+                return False
+        return True
+
     def _rolled_up(self) -> DataFrame | None:
         """All granularities of a cube of the detail itself from its finest level, where that is legal."""
         base = self.base
-        if len(self.passes()) != 1 or base.keys_of is None or any(p.detail is not base.keys_of for p in self.phases):
+        if len(self.passes()) != 1 or base.keys_of is None or any(p.detail is not base.keys_of for p in self.phases) or not self._levels_suffice(self.passes()[0]):
             return None
-        splits = [split(p.on) for p in self.phases]
-        lifted = sorted(f"{b.key()}={r.key()}" for b, r in ((_dim(d, "B"), _dim(d, "R")) for d in base.dims))
-        for p, s in zip(self.phases, splits, strict=True):
-            if s.rest or s.base or sorted(f"{b.key()}={r.key()}" for b, r, _ in s.equal) != lifted or not all(a.mergeable for a in p.aggs):
-                return None
         from .cube import levels_from_finest
 
-        return levels_from_finest(base, self.phases, splits, self.options)
+        return levels_from_finest(base, self.phases, [split(p.on) for p in self.phases], self.options)
+
+    def _by_level(self, df: DataFrame, own: list[int]) -> DataFrame:
+        """One pass for a base of several granularities.
+
+        Cells of the detail's own levels are made once, from the finest, and joined on the dimensions and the
+        granularity; what needs more than that is attached to each granularity apart.
+        """
+        base, phases = self.base, tuple(self.phases[i] for i in own)
+        if self.options.rollup and self._levels_suffice(own):
+            from .cube import levels_from_finest
+
+            splits = [split(p.on) for p in phases]
+            detail = phases[0].detail
+            if (condition := _filter(phases, splits, self.options)) is not None:
+                detail = replace(detail, df=detail.df.where(condition))
+            cells = levels_from_finest(replace(base, keys_of=detail), phases, splits, self.options)
+            return _finish(_join_back(df, cells, [*base.dims, GID]), phases, [Split() for _ in phases], self.options)
+        parts = []
+        for m in base.gids:
+            piece = replace(base, df=df.where(F.col(GID) == m), gids=None, keys_of=None, row_key=base.row_key and tuple(df.columns))
+            parts.append(Plan(piece, tuple(replace(p, on=_at_level(p.on, base.dims, kept(base.dims, m))) for p in phases), self.options).to_df())
+        return reduce(DataFrame.unionByName, parts)
 
 
 def _dim(name: str, side: str) -> Expr:
@@ -319,7 +345,9 @@ def _joined(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Spl
     some = any_of(inside).col(_own, _prefixed) if all(i.kind != "lit" or i.op is not True for i in inside) else None
     if some is not None:
         on.append(some)
-    held = F.broadcast(side) if strategy in ("probe", "indexed_probe") and _small(side, options) else side
+    # With an equality Spark itself broadcasts what turns out small; a nested loop has no other way.
+    held = F.broadcast(side) if (strategy == "probe" or not on) and _small(side, options) else side
+    held = held.hint("merge") if strategy == "join" and on else held
     both = rows.join(held, reduce(lambda x, y: x & y, on)) if on else rows.crossJoin(held)
     aggs = [
         a.whole(*a.of(_own, _prefixed, i.col(_own, _prefixed) if len(splits) > 1 else None)).alias(n)
