@@ -249,7 +249,9 @@ def _tree_links(members: DataFrame, size: int) -> DataFrame:
                 a, b = zip(*links, strict=True)
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    dealt = members.repartition(F.col("family"), F.col("block")).sortWithinPartitions("family", "block", "visitor")
+    # A fixed number of parts: by their bytes alone Spark would put these long tasks together.
+    parts = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = members.repartition(parts, F.col("family"), F.col("block")).sortWithinPartitions("family", "block", "visitor")
     return dealt.mapInArrow(join, "a long, b long")
 
 
