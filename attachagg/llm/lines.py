@@ -6,7 +6,7 @@ Lines of at least ``MIN_CHARS`` characters (lower-cased, trimmed) are one node f
    more are sampled at word starts, which any edit away from a word leaves in place.
 2. Banding: each two neighbours of a signature are a band. Lines of a band are compared with its
    smallest and its largest node, so a band of any size gives no more pairs than twice its lines. A
-   pair at a similarity of 0.8 shares no band with a probability of about 0.005, at 0.9 of 0.0003.
+   pair at a similarity of 0.8 shares no band with a probability of about 0.01, at 0.9 of 0.0005.
 3. Verification: exact Jaccard similarity of all ``SHINGLE``-character shingles of both lines.
 4. Union-find: links become components by distributed star contraction; of each component the first
    line (by document id, then place) stays, and so does only the first of equal lines.
@@ -25,8 +25,8 @@ from .common import keyed, stored, table
 from .graph import components
 
 MIN_CHARS = 32
-SHINGLE, SAMPLED = 5, 8
-MINIMA = 8
+SHINGLE, SAMPLED = 5, 12
+MINIMA = 10
 NUM, DEN = 80, 100
 
 
@@ -34,11 +34,14 @@ def all_shingles(line: Column, size: int) -> Column:
     return F.regexp_extract_all(line, F.lit(f"(?s)(?=(.{{{size}}}))"), F.lit(1))
 
 
-def signature(line: Column, minima: int = MINIMA) -> Column:
-    """The smallest hashes of the line's shingles, sorted."""
-    sampled = F.regexp_extract_all(line, F.lit(f"(?s)(?<![^ ])(?=(.{{{SAMPLED}}}))"), F.lit(1))
-    shingles = F.when(F.size(sampled) >= 8, sampled).otherwise(all_shingles(line, SAMPLED))
-    return F.slice(F.sort_array(F.array_distinct(F.transform(shingles, lambda s: F.xxhash64(s)))), 1, minima)
+def signature(line: Column, words: Column, minima: int = MINIMA) -> Column:
+    """The smallest hashes of the line's shingles, sorted; ``words``: the line split at spaces."""
+
+    def at_word(w: Column, i: Column) -> Column:
+        return F.xxhash64(F.substring(F.concat_ws(" ", w, F.get(words, i + 1), F.get(words, i + 2)), 1, SAMPLED))
+
+    hashes = F.when(F.size(words) >= 8, F.transform(words, at_word)).otherwise(F.transform(all_shingles(line, SAMPLED), lambda s: F.xxhash64(s)))
+    return F.slice(F.sort_array(F.array_distinct(hashes)), 1, minima)
 
 
 def lines_of(own: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
@@ -57,18 +60,22 @@ def candidate_pairs(nodes: DataFrame) -> DataFrame:
 
 
 def similar(a: Column, b: Column, size: int = SHINGLE) -> Column:
-    x, y = F.array_distinct(all_shingles(a, size)), F.array_distinct(all_shingles(b, size))
-    common = F.size(F.array_intersect(x, y))
-    return DEN * common >= NUM * (F.size(x) + F.size(y) - common)
+    both = F.array(F.struct(F.array_distinct(all_shingles(a, size)).alias("x"), F.array_distinct(all_shingles(b, size)).alias("y")))
+
+    def enough(s: Column) -> Column:
+        common = F.size(F.array_intersect(s["x"], s["y"]))
+        return (DEN + NUM) * common >= NUM * (F.size(s["x"]) + F.size(s["y"]))
+
+    return F.exists(both, enough)  # the lambda's argument is made once, a plain expression at each use
 
 
 def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     """(doc_id, th, ln) of every line that an earlier one of its component makes superfluous."""
     own = keyed(docs)
     lines = lines_of(own, min_chars)
-    named = lines.select("doc_id", "th", "ln", F.xxhash64("line").alias("node"), F.length("line").alias("chars"), signature(F.col("line")).alias("sig"))
+    named = lines.withColumn("words", F.split("line", " ")).select("doc_id", "th", "ln", F.xxhash64("line").alias("node"), signature(F.col("line"), F.col("words")).alias("sig"))
     nodes = stored(
-        named.groupBy("node").agg(F.min(F.struct("doc_id", "ln", "th")).alias("at"), F.max(F.struct("doc_id", "ln", "th")).alias("last"), F.first("sig").alias("sig"), F.first("chars").alias("chars"))
+        named.groupBy("node").agg(F.min(F.struct("doc_id", "ln", "th")).alias("at"), F.max(F.struct("doc_id", "ln", "th")).alias("last"), F.first("sig").alias("sig"))
     )
     pairs = stored(candidate_pairs(nodes))
     # Each node's text comes from its first line.
