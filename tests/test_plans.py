@@ -228,5 +228,5 @@ def test_entry_without_text_operators(monkeypatch):
     import __spark_entry__ as entry
 
     find = importlib.util.find_spec
-    monkeypatch.setattr(importlib.util, "find_spec", lambda n, *a: None if n in ("attachagg.llm", "corpus_pipeline") else find(n, *a))
+    monkeypatch.setattr(importlib.util, "find_spec", lambda n, *a: None if n in ("attachagg.llm.queries", "corpus_pipeline") else find(n, *a))
     assert not [q for q in entry.queries() if q.startswith("op") or q == "pipeline"] and set(entry.oracle_sql()) <= set(entry.queries())
