@@ -53,7 +53,8 @@ def lines_of(own: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
 def candidate_pairs(nodes: DataFrame) -> DataFrame:
     """(a, b) of nodes that share a band with the band's smallest or largest node."""
     bands = F.transform(F.sequence(F.lit(1), F.size("sig") - 1), lambda i: F.xxhash64(F.element_at("sig", i), F.element_at("sig", i + 1)))
-    rows = nodes.where(F.size("sig") > 1).select("node", F.explode(bands).alias("band"))
+    # Dealt by band once, for the aggregate and the join.
+    rows = nodes.where(F.size("sig") > 1).select("node", F.explode(bands).alias("band")).repartition(F.col("band"))
     ends = rows.groupBy("band").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi")
     met = rows.join(ends, "band").select("node", F.explode(F.array_distinct(F.array("lo", "hi"))).alias("head")).where("node <> head")
     return met.select(F.least("node", "head").alias("a"), F.greatest("node", "head").alias("b")).distinct()
