@@ -4,7 +4,8 @@ A document's set holds its distinct five-word shingles. All shingles have one gl
 often come last, the rest go by a random hash. The first of a set in that order are its prefix.
 Sets of at most ``STORED`` shingles have a key for each of the shingles by which the standard prefix
 filter finds every partner of that kind; longer sets, and those near that size, a key for each two
-neighbours among their first ``PREFIX`` infrequent shingles.
+neighbours among their first ``PREFIX`` infrequent shingles. If fewer than ``LIGHT`` infrequent ones
+are in reach, they also have a key for each two neighbours among their first ``PREFIX`` of any kind.
 
 1. Documents with equal sets form a class; only its smallest document goes on.
 2. Classes that share a key meet. First each is compared with the smallest of the key: of a large
@@ -17,7 +18,8 @@ neighbours among their first ``PREFIX`` infrequent shingles.
 
 Is a link ever lost? Between short sets, never. Else two sets with a similarity of 0.8 would have to
 share no two neighbours among 40 random shingles, which has a probability of about 1e-11 a link (and
-much less above 0.8).
+much less above 0.8). Infrequent shingles are no random ones, as edits are among them: a set that relies
+on them alone has ``LIGHT`` in reach, of which edits make up a third at most.
 
 Blocks bound what a task holds: a larger family is dealt over more blocks, and only members outside
 its largest component visit other blocks than their own, in chunks.
@@ -44,6 +46,7 @@ from .graph import components
 SHINGLE = 5
 NUM, DEN = 80, 100  # the threshold as a fraction
 PREFIX, STORED, COUNTED = 40, 96, 48
+LIGHT = 64
 HEAVY_ROWS, HEAVY_COUNT = 200_000, 64
 #: Shingles in the trie of a block, and of a chunk of queries.
 BLOCK, CHUNK = 200_000, 100_000
@@ -83,26 +86,29 @@ def heavy(nodes: DataFrame) -> np.ndarray:
     return np.sort(top.column(0).to_numpy().astype(np.int64).view(np.uint64))
 
 
-def prefix(low: np.ndarray, n: int, often: np.ndarray) -> np.ndarray:
-    """The first PREFIX of a set in the global order, as ordered 64-bit numbers."""
+def ordered(low: np.ndarray, often: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The smallest hashes of a set as 64-bit numbers in the global order: the light ones, and the heavy ones."""
     is_heavy = np.zeros(len(low), bool)
     if len(often):
         is_heavy = often[np.minimum(np.searchsorted(often, low), len(often) - 1)] == low
-    own = low[~is_heavy] >> np.uint64(1)
-    if n <= STORED:  # the whole set is here: the frequent ones follow
-        own = np.concatenate([own, (low[is_heavy] >> np.uint64(1)) | _TOP])
-    return own[:PREFIX]
+    return low[~is_heavy] >> np.uint64(1), (low[is_heavy] >> np.uint64(1)) | _TOP
 
 
-def keys(p: np.ndarray, n: int) -> np.ndarray:
+def neighbours(p: np.ndarray) -> np.ndarray:
+    return mix(p[:-1] * np.uint64(0x9E3779B97F4A7C15) + mix(p[1:]))
+
+
+def keys(low: np.ndarray, n: int, often: np.ndarray) -> np.ndarray:
     """Keys under which the partners of a set meet it: single shingles of short sets, neighbours of long ones."""
+    light, heavies = ordered(low, often)
     out = []
-    if n <= STORED:
-        out.append(mix(p[: n - -(-NUM * n // DEN) + 1] ^ np.uint64(0xA5A5A5A5A5A5A5A5)))
+    if n <= STORED:  # the whole set is here
+        out.append(mix(np.concatenate([light, heavies])[: n - -(-NUM * n // DEN) + 1] ^ np.uint64(0xA5A5A5A5A5A5A5A5)))
     if n * DEN >= NUM * (STORED + 1):
-        p = p[p < _TOP]
-        out.append(mix(p[:-1] * np.uint64(0x9E3779B97F4A7C15) + mix(p[1:])))
-    return np.concatenate(out)
+        out.append(neighbours(light[:PREFIX]))
+        if len(light) < LIGHT:
+            out.append(neighbours(low[:PREFIX] >> np.uint64(1)))
+    return np.unique(np.concatenate(out))
 
 
 def _keyed(nodes: DataFrame, often) -> DataFrame:
@@ -110,7 +116,7 @@ def _keyed(nodes: DataFrame, often) -> DataFrame:
         for b in batches:
             lows = b.column(3)
             flat, off = lows.flatten().to_numpy().view(np.uint64), np.concatenate([[0], np.cumsum(lows.value_lengths().to_numpy())])
-            ks = [keys(prefix(flat[off[k] : off[k + 1]], n, often.value), n) for k, n in enumerate(b.column(2).to_pylist())]
+            ks = [keys(flat[off[k] : off[k + 1]], n, often.value) for k, n in enumerate(b.column(2).to_pylist())]
             yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array([signed(x) for x in ks], pa.list_(pa.int64()))], ["node", "th", "n", "keys"])
 
     return nodes.mapInArrow(cut, "node long, th long, n long, keys array<long>")

@@ -157,6 +157,26 @@ def test_similarity_join_of_a_family_with_edits(spark):
     assert got == brute_components(rows)
 
 
+def test_similarity_join_of_long_sets_frequent_in_short_ones(spark):
+    """All shingles of a long family are met often in short excerpts; only the edits are infrequent."""
+    rnd = random.Random(31)
+    words = vocabulary(32, 3000)
+    base = [rnd.choice(words) for _ in range(220)]
+    rows = []
+    for k in range(len(base) - 39):
+        for _ in range(70 if k in (0, len(base) - 40) else 2):
+            rows.append((1000 + len(rows), " ".join([*base[k : k + 40], rnd.choice(words)])))
+    for k in range(12):
+        now = list(base)
+        for at in rnd.sample(range(20, 200), 1 + k % 3):
+            now[at] = rnd.choice(words)
+        rows.append((k + 1, " ".join(now)))
+    got = {r["doc_id"]: r["component_id"] for r in jaccard.similar_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    want = brute_components(rows)
+    assert {want[k] for k in range(1, 13)} == {1}
+    assert got == want
+
+
 def test_trie_prunes_but_loses_nothing():
     rnd = random.Random(1)
     sets = [sorted(rnd.sample(range(30), rnd.randint(3, 10))) for _ in range(60)]
