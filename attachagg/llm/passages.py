@@ -6,7 +6,8 @@ whose word sequence also starts in a document with a smaller id.
 1. *Sift.* Each window is filed under its smallest ``GRAM``-word hash (equal windows choose equally).
    Consecutive windows under one gram make a context: one row instead of some twenty.
 2. *Confirm.* A context met in an earlier document repeats as a whole. Of grams with several
-   contexts, only the first holder of each context is compared window by window; all this works
+   contexts, only the first holder of each context is compared window by window, at every place
+   where it has the context; all this works
    on (gram, hash) pairs of 128 bits, aggregated before they are shuffled, so no group is gathered.
 3. *Locate.* Documents come together with what was confirmed in them, in slices of bounded size.
    The maximal confirmed passages of a slice become one shard: an Aho-Corasick automaton over words,
@@ -108,11 +109,12 @@ def _window_rows(joined: DataFrame, window: int) -> DataFrame:
 def confirmed(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """(doc_id, th, s, n, bound): n windows from word s on that also start in a document <= bound < doc_id."""
     found = stored(_sift(docs, window, gram))
-    ctx = found.groupBy("g", "c", "n").agg(F.min(F.struct("doc_id", "th", "s")).alias("at"), F.max("doc_id").alias("last"))
-    ctx = stored(ctx.select("g", "c", "n", F.col("at.doc_id").alias("bound"), F.col("at.th").alias("th"), F.col("at.s").alias("s"), "last"))
+    ctx = stored(found.groupBy("g", "c", "n").agg(F.min("doc_id").alias("bound"), F.max("doc_id").alias("last")))
     whole = found.join(ctx.where("bound < last").select("g", "c", "n", "bound"), ["g", "c", "n"]).where("bound < doc_id")
     several = ctx.groupBy("g").agg(F.count(F.lit(1)).alias("k"), F.min("bound").alias("a"), F.max("bound").alias("b")).where("k > 1 AND a < b").select("g")
-    held = ctx.join(several, "g").groupBy(F.col("bound").alias("doc_id"), "th").agg(F.collect_list(F.struct("g", "s", "n")).alias("held"))
+    # Every place of a context in its first holder: the text may go on differently at each.
+    places = found.join(ctx.join(several, "g").select("g", "c", "n", F.col("bound").alias("doc_id")), ["g", "c", "n", "doc_id"])
+    held = places.groupBy("doc_id", "th").agg(F.collect_set(F.struct("g", "s", "n")).alias("held"))
     rows = stored(_window_rows(docs.join(held.hint("shuffle_hash"), ["doc_id", "th"]).select("doc_id", "th", "text", "held"), window))
     first = rows.groupBy("g", "w").agg(F.min("doc_id").alias("bound"), F.max("doc_id").alias("last")).where("bound < last").select("g", "w", "bound")
     part = rows.join(first, ["g", "w"]).where("bound < doc_id")

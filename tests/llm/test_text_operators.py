@@ -86,6 +86,34 @@ def test_repeated_passages(docs, none):
     assert passages.remove_repeated(none).count() == 0
 
 
+def test_repeated_passages_at_several_places_of_the_first_holder(spark):
+    """Document 7 has one context twice, and goes on differently; another row of its id has it once more."""
+    rnd = random.Random(21)
+    words = vocabulary(22, 3000)
+    text = lambda n: [rnd.choice(words) for _ in range(n)]
+    rows = []
+    for k in range(0, 100, 10):
+        p, x = text(160), text(80)
+        rows.append((k + 5, " ".join(p)))
+        rows.append((k + 7, " ".join([*x, *p[:120], *text(30), *x, *p[:90], *text(20)])))
+        rows.append((k + 7, " ".join([*x, *p[:70], *text(20)])))
+    holders = collections.defaultdict(set)
+    for i, t in rows:
+        ws = t.split()
+        for k in range(len(ws) - 49):
+            holders[tuple(ws[k : k + 50])].add(i)
+    want = []
+    for i, t in rows:
+        ws = t.split()
+        hit = set()
+        for k in range(len(ws) - 49):
+            if min(holders[tuple(ws[k : k + 50])]) < i:
+                hit.update(range(k, k + 50))
+        want.append((i, len(ws), len(hit)))
+    got = passages.remove_repeated(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", "n_words", "n_removed").collect()
+    assert sorted(map(tuple, got)) == sorted(want)
+
+
 def test_automaton_finds_every_occurrence():
     shard = passages.Shard()
     shard.add((1, 2, 3), 5)
