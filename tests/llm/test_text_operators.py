@@ -541,6 +541,47 @@ def test_tool_calls(spark):
     assert toolcalls.link_calls(c.where("false"), r.where("false"), s).count() == 0
 
 
+def brute_levels(needs):
+    """Levels of calls whose needs are all met in some order; none on or behind a cycle."""
+    level, waiting = {}, dict(needs)
+    while ready := {c: max((level[p] + 1 for p in ps if p in needs), default=0) for c, ps in waiting.items() if all(p in level for p in ps if p in needs)}:
+        level |= ready
+        waiting = {c: ps for c, ps in waiting.items() if c not in ready}
+    return {c: level.get(c) for c in needs}
+
+
+def leveled(spark, needs, turns):
+    rows = [(1, c, turns.get(c), ps) for c, ps in needs.items()]
+    return {r["call_id"]: r["level"] for r in toolcalls.levels(spark.createDataFrame(rows, "conv_id long, call_id string, turn long, needs array<string>")).collect()}
+
+
+def test_long_chains_of_calls_take_few_rounds(spark, monkeypatch):
+    made = []
+
+    def counted(df):
+        made.append(1)
+        assert len(made) < 90
+        return stored(df)
+
+    stored = toolcalls.stored
+    monkeypatch.setattr(toolcalls, "stored", counted)
+    rnd = random.Random(41)
+    needs = {f"c{t}": [f"c{t - d}" for d in ((2, 4) if rnd.random() < 0.8 else (2,)) if t >= d] for t in range(2500)}
+    turns = {f"c{t}": t for t in range(2500)}
+    needs |= {"x": ["z"], "y": ["x", "c9"], "z": ["y"], "behind": ["x", "c2400"], "self": ["self"]}
+    assert leveled(spark, needs, turns) == brute_levels(needs)
+
+
+def test_levels_of_random_graphs(spark):
+    rnd = random.Random(42)
+    for cyclic in (False, True):
+        needs = {f"n{k}": [f"n{j}" for j in rnd.sample(range(60 if cyclic and rnd.random() < 0.1 else k + 1), min(k + 1, rnd.randint(0, 3))) if cyclic or j != k] for k in range(60)}
+        turns = {f"n{k}": rnd.choice([k, k, rnd.randrange(60), None]) for k in range(60)}
+        want = brute_levels(needs)
+        assert max(v for v in want.values() if v is not None) > 1
+        assert leveled(spark, needs, turns) == want
+
+
 # ---------------------------------------------------------------- 10: URL lists
 
 
