@@ -2,8 +2,7 @@
 
 Lines of at least ``MIN_CHARS`` characters (lower-cased, trimmed) are one node for each distinct text.
 
-1. Signature: the ``MINIMA`` smallest hashes of a line's character shingles. Lines of eight words and
-   more are sampled at word starts, which any edit away from a word leaves in place.
+1. Signature: the ``MINIMA`` smallest hashes of all of a line's ``SAMPLED``-character shingles.
 2. Banding: each two neighbours of a signature are a band. Lines of a band are compared with its
    smallest and its largest node, so a band of any size gives no more pairs than twice its lines. A
    pair at a similarity of 0.8 shares no band with a probability of about 0.01, at 0.9 of 0.0005.
@@ -26,7 +25,7 @@ from .graph import components
 
 MIN_CHARS = 32
 SHINGLE, SAMPLED = 5, 12
-MINIMA = 10
+MINIMA = 14
 NUM, DEN = 80, 100
 
 
@@ -34,13 +33,9 @@ def all_shingles(line: Column, size: int) -> Column:
     return F.regexp_extract_all(line, F.lit(f"(?s)(?=(.{{{size}}}))"), F.lit(1))
 
 
-def signature(line: Column, words: Column, minima: int = MINIMA) -> Column:
-    """The smallest hashes of the line's shingles, sorted; ``words``: the line split at spaces."""
-
-    def at_word(w: Column, i: Column) -> Column:
-        return F.xxhash64(F.substring(F.concat_ws(" ", w, F.get(words, i + 1), F.get(words, i + 2)), 1, SAMPLED))
-
-    hashes = F.when(F.size(words) >= 8, F.transform(words, at_word)).otherwise(F.transform(all_shingles(line, SAMPLED), lambda s: F.xxhash64(s)))
+def signature(line: Column, minima: int = MINIMA) -> Column:
+    """The smallest hashes of the line's shingles, sorted."""
+    hashes = F.transform(all_shingles(line, SAMPLED), lambda s: F.xxhash64(s))
     return F.slice(F.sort_array(F.array_distinct(hashes)), 1, minima)
 
 
@@ -74,7 +69,7 @@ def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     """(doc_id, th, ln) of every line that an earlier one of its component makes superfluous."""
     own = keyed(docs)
     lines = lines_of(own, min_chars)
-    named = lines.withColumn("words", F.split("line", " ")).select("doc_id", "th", "ln", F.xxhash64("line").alias("node"), signature(F.col("line"), F.col("words")).alias("sig"))
+    named = lines.select("doc_id", "th", "ln", F.xxhash64("line").alias("node"), signature(F.col("line")).alias("sig"))
     nodes = stored(
         named.groupBy("node").agg(F.min(F.struct("doc_id", "ln", "th")).alias("at"), F.max(F.struct("doc_id", "ln", "th")).alias("last"), F.first("sig").alias("sig"))
     )

@@ -517,6 +517,24 @@ def test_fuzzy_lines_recall_against_brute_force(spark):
     assert got <= gone and len(got) >= 0.97 * len(gone) > 50
 
 
+def test_fuzzy_lines_around_eight_words(spark):
+    """A space more or less makes no other kind of signature; nor does a letter."""
+    rnd = random.Random(52)
+    words = vocabulary(53, 2000)
+    rows, want = [], []
+    for n in (6, 7, 8, 9):
+        for _ in range(60):
+            line = " ".join(rnd.choice(words) + rnd.choice(words) for _ in range(n))
+            at = rnd.randrange(1, len(line) - 1)
+            other = line[:at] + rnd.choice(["  ", " ", "x"]) + line[at:]
+            one, two = ({t[i : i + 5] for i in range(len(t) - 4)} for t in (line, other))
+            if 100 * len(one & two) >= 80 * len(one | two):
+                rows += [(len(rows), line), (len(rows) + 1, other)]
+                want.append(len(rows) - 1)
+    got = {r["doc_id"] for r in lines.repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got <= set(want) and len(got) >= 0.98 * len(want) > 150
+
+
 # ---------------------------------------------------------------- 1: tool calls
 
 
