@@ -4,8 +4,9 @@ Lines of at least ``MIN_CHARS`` characters (lower-cased, trimmed) are one node f
 
 1. Signature: the ``MINIMA`` smallest hashes of all of a line's ``SAMPLED``-character shingles.
 2. Banding: each two neighbours of a signature are a band. Lines of a band are compared with its
-   smallest and its largest node, so a band of any size gives no more pairs than twice its lines. A
-   pair at a similarity of 0.8 shares no band with a probability of about 0.01, at 0.9 of 0.0005.
+   smallest and its largest node. What is then left in different components is compared too: in bands of
+   at most ``SMALL`` lines each with each; in larger ones where they share one of their rarest shingles,
+   as two lines at the threshold must (prefix filter: exact for lines that share a band).
 3. Verification: exact Jaccard similarity of all ``SHINGLE``-character shingles of both lines.
 4. Union-find: links become components by distributed star contraction; of each component the first
    line (by document id, then place) stays, and so does only the first of equal lines.
@@ -17,7 +18,7 @@ document; extra columns are ignored. A document that loses all its text is dropp
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import keyed, stored, table
@@ -25,7 +26,7 @@ from .graph import components
 
 MIN_CHARS = 32
 SHINGLE, SAMPLED = 5, 12
-MINIMA = 14
+MINIMA, SMALL = 14, 8
 NUM, DEN = 80, 100
 
 
@@ -45,16 +46,59 @@ def lines_of(own: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     return split.withColumn("line", F.lower(F.trim("line"))).where(F.length("line") >= min_chars)
 
 
-def candidate_pairs(nodes: DataFrame) -> DataFrame:
-    """(a, b) of nodes that share a band with the band's smallest or largest node."""
+def band_members(nodes: DataFrame) -> DataFrame:
+    """(band, node, k, lo, hi) of bands with several nodes: their number, the smallest and the largest."""
     bands = F.transform(F.sequence(F.lit(1), F.size("sig") - 1), lambda i: F.xxhash64(F.element_at("sig", i), F.element_at("sig", i + 1)))
     # Dealt by band once, for the aggregate and the join.
-    rows = nodes.where(F.size("sig") > 1).select("node", F.explode(bands).alias("band")).repartition(F.col("band"))
-    ends = rows.groupBy("band").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi")
-    met = rows.join(ends, "band").select("node", F.explode(F.array_distinct(F.array("lo", "hi"))).alias("head")).where("node <> head")
+    rows = nodes.where(F.size("sig") > 1).select("node", F.explode(F.array_distinct(bands)).alias("band")).repartition(F.col("band"))
+    ends = rows.groupBy("band").agg(F.count(F.lit(1)).alias("k"), F.min("node").alias("lo"), F.max("node").alias("hi")).where("k > 1")
+    return rows.join(ends, "band").select("band", "node", "k", "lo", "hi")
+
+
+def head_pairs(members: DataFrame) -> DataFrame:
+    """(a, b) of nodes and the band's smallest or largest node."""
+    met = members.select("node", F.explode(F.array_distinct(F.array("lo", "hi"))).alias("head")).where("node <> head")
     return met.select(F.least("node", "head").alias("a"), F.greatest("node", "head").alias("b")).distinct()
 
 
+def undecided(members: DataFrame, found: DataFrame) -> DataFrame:
+    """(band, k, node, c) of nodes that met only the heads, of bands whose nodes are in several components ``found``."""
+    rest = members.where("k > 3 AND node <> lo AND node <> hi").join(found, "node", "left")
+    rest = stored(rest.select("band", "k", "node", F.coalesce("component", "node").alias("c")))
+    several = rest.groupBy("band").agg(F.min("c").alias("first"), F.max("c").alias("last")).where("first < last").select("band")
+    return stored(rest.join(several, "band"))
+
+
+def small_pairs(rest: DataFrame) -> DataFrame:
+    """(a, b) of all nodes in different components of a small band."""
+    few = rest.where(F.col("k") <= SMALL)
+    a, b = few.select("band", F.col("node").alias("a"), F.col("c").alias("ca")), few.select("band", F.col("node").alias("b"), F.col("c").alias("cb"))
+    return a.join(b, "band").where("a < b AND ca <> cb").select("a", "b")
+
+
+def large_pairs(rest: DataFrame, texts: DataFrame) -> DataFrame:
+    """(a, b) of nodes of large bands, in different components, that share one of their rarest shingles."""
+    own = rest.where(F.col("k") > SMALL).select("node", "c").distinct().join(texts, "node")
+    sets = own.select("node", "c", F.array_distinct(F.transform(all_shingles(F.col("line"), SHINGLE), lambda s: F.xxhash64(s))).alias("ts"))
+    held = stored(sets.select("node", "c", F.size("ts").alias("n"), F.explode("ts").alias("t")))
+    ranked = held.join(held.groupBy("t").agg(F.count(F.lit(1)).alias("often")).where("often > 1"), "t", "left")
+    # Shingles of one line alone come first and meet nothing.
+    rank = F.row_number().over(Window.partitionBy("node").orderBy(F.coalesce("often", F.lit(1)), "t"))
+    ranked = ranked.withColumn("rank", rank).where("often > 1").where(F.col("rank") <= F.col("n") - F.ceil(F.col("n") * NUM / DEN) + 1)
+    ranked = stored(ranked.select("t", "node", "c", "n", "rank"))
+    # The smaller set of a pair shares even more of its own: a shorter prefix will do.
+    less = ranked.where(F.col("rank") <= F.col("n") - F.ceil(F.col("n") * (2 * NUM) / (NUM + DEN)) + 1)
+    a, b = less.select("t", F.col("node").alias("x"), F.col("c").alias("cx"), F.col("n").alias("nx")), ranked.select("t", F.col("node").alias("y"), F.col("c").alias("cy"), F.col("n").alias("ny"))
+    met = a.join(b, "t").where((F.col("cx") != F.col("cy")) & (F.struct("nx", "x") < F.struct("ny", "y")) & (F.col("nx") * DEN >= F.col("ny") * NUM))
+    return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+
+
+def compared(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose lines are similar."""
+    a, b = texts.select(F.col("node").alias("a"), F.col("line").alias("line_a")), texts.select(F.col("node").alias("b"), F.col("line").alias("line_b"))
+    return stored(pairs.join(a, "a").join(b, "b").where(similar(F.col("line_a"), F.col("line_b"))).select("a", "b"))
+
+
 def similar(a: Column, b: Column, size: int = SHINGLE) -> Column:
     both = F.array(F.struct(F.array_distinct(all_shingles(a, size)).alias("x"), F.array_distinct(all_shingles(b, size)).alias("y")))
 
@@ -73,15 +117,18 @@ def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     nodes = stored(
         named.groupBy("node").agg(F.min(F.struct("doc_id", "ln", "th")).alias("at"), F.max(F.struct("doc_id", "ln", "th")).alias("last"), F.first("sig").alias("sig"))
     )
-    pairs = stored(candidate_pairs(nodes))
+    members = stored(band_members(nodes))
+    pairs = stored(head_pairs(members))
     # Each node's text comes from its first line.
     wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "at"), "node")
     wanted = wanted.groupBy(F.col("at.doc_id").alias("doc_id"), F.col("at.th").alias("th")).agg(F.collect_set(F.struct("node", F.col("at.ln").alias("ln"))).alias("held"))
     split = F.split("text", "\n", -1)
     picked = own.join(wanted.hint("shuffle_hash"), ["doc_id", "th"]).select(F.transform("held", lambda h: F.struct(h["node"].alias("node"), F.lower(F.trim(F.get(split, h["ln"]))).alias("line"))).alias("held"))
     texts = stored(picked.select(F.inline("held")).dropDuplicates(["node"]))
-    a, b = texts.select(F.col("node").alias("a"), F.col("line").alias("line_a")), texts.select(F.col("node").alias("b"), F.col("line").alias("line_b"))
-    links = stored(pairs.join(a, "a").join(b, "b").where(similar(F.col("line_a"), F.col("line_b"))).select("a", "b"))
+    links = compared(pairs, texts)
+    rest = undecided(members, components(links))
+    late = stored(small_pairs(rest).unionByName(large_pairs(rest, texts)).distinct())
+    links = links.unionByName(compared(late, texts))
     named_by = nodes.select("node", "at", "last").join(components(links), "node", "left").select("node", "at", "last", F.coalesce("component", "node").alias("component"), F.col("component").isNotNull().alias("fuzzy"))
     keepers = named_by.where("fuzzy").groupBy("component").agg(F.min("at").alias("keep"))
     # Nodes with anything to remove: several lines of one text, or a component that another line leads.

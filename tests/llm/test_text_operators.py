@@ -517,6 +517,28 @@ def test_fuzzy_lines_recall_against_brute_force(spark):
     assert got <= gone and len(got) >= 0.97 * len(gone) > 50
 
 
+def test_fuzzy_lines_of_one_template(spark):
+    """Lines of a template differ in their values by too much; each has one near copy, which no head of a band stands for."""
+    rnd = random.Random(51)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    value = lambda n: "".join(rnd.choice(letters) for _ in range(n))
+    frame = "the records of this office show that the person named below has paid all the dues of the year in full and has no further claims "
+    rows = []
+    for k in range(300):
+        line = frame + value(18)
+        rows += [(2 * k, line), (2 * k + 1, line + value(4))]
+    got = sorted(r["doc_id"] for r in lines.repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    grams = [{t[i : i + 5] for i in range(len(t) - 4)} for _, t in rows]
+    parent = list(range(len(rows)))
+    for i, j in itertools.combinations(range(len(rows)), 2):
+        if 100 * len(grams[i] & grams[j]) >= 80 * len(grams[i] | grams[j]):
+            x, y = parent[i], parent[j]
+            parent = [min(x, y) if p in (x, y) else p for p in parent]
+    want = [i for i, p in enumerate(parent) if p != i]
+    assert 250 < len(want) < 350
+    assert set(got) <= set(want) and len(got) >= 0.99 * len(want)
+
+
 def test_fuzzy_lines_around_eight_words(spark):
     """A space more or less makes no other kind of signature; nor does a letter."""
     rnd = random.Random(52)
