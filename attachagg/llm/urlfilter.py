@@ -39,20 +39,22 @@ def suffixes(host: Column) -> Column:
 def intervals(log: DataFrame) -> DataFrame:
     """(list, pattern, from, to) from dated changes."""
     log = log.where("list IS NOT NULL AND pattern IS NOT NULL AND at IS NOT NULL AND action IN ('add', 'remove')")
-    daily = log.groupBy("list", F.lower("pattern").alias("pattern"), F.col("at").cast("date").alias("at")).agg((F.min("action") == "add").alias("on"))
+    marks = log.groupBy("list", F.lower("pattern").alias("pattern"), F.col("at").cast("timestamp").alias("at")).agg((F.min("action") == "add").alias("on"))
     w = Window.partitionBy("list", "pattern").orderBy("at")
-    turns = daily.withColumn("was", F.coalesce(F.lag("on").over(w), F.lit(False))).where(F.col("on") != F.col("was"))
-    out = turns.withColumn("to", F.coalesce(F.lead("at").over(w), F.lit(FOREVER).cast("date")))
+    turns = marks.withColumn("was", F.coalesce(F.lag("on").over(w), F.lit(False))).where(F.col("on") != F.col("was"))
+    out = turns.withColumn("to", F.coalesce(F.lead("at").over(w), F.lit(FOREVER).cast("timestamp")))
     return out.where("on").select("list", "pattern", F.col("at").alias("from"), "to")
 
 
 def evaluate(captures: DataFrame, log: DataFrame) -> DataFrame:
     """page_id, url, host, fetched_at, n_active, rule (the longest pattern), lists, blocked per capture."""
     by = intervals(log).groupBy("pattern").agg(F.collect_list(F.struct("list", "from", "to")).alias("spans"))
-    own = captures.select("page_id", "url", F.col("fetched_at").cast("date").alias("fetched_at"), host_of(F.col("url")).alias("host")).distinct()
+    dated = captures.schema["fetched_at"].dataType.typeName() == "date"
+    fetched = F.col("fetched_at") if dated else F.col("fetched_at").cast("timestamp")  # a date is its first instant
+    own = captures.select("page_id", "url", fetched.alias("fetched_at"), host_of(F.col("url")).alias("host")).distinct()
     looked = own.withColumn("pattern", F.explode_outer(F.when(F.length("host") > 0, suffixes(F.col("host"))))).join(by, "pattern", "left")
-    active = F.filter("spans", lambda s: (s["from"] <= F.col("fetched_at")) & (F.col("fetched_at") < s["to"]))
-    hits = looked.withColumn("active", F.coalesce(active, F.expr("array()").cast("array<struct<list:string,from:date,to:date>>")))
+    active = F.filter("spans", lambda s: (s["from"] <= F.col("fetched_at").cast("timestamp")) & (F.col("fetched_at").cast("timestamp") < s["to"]))
+    hits = looked.withColumn("active", F.coalesce(active, F.expr("array()").cast("array<struct<list:string,from:timestamp,to:timestamp>>")))
     some = F.size("active") > 0
     found = hits.groupBy("page_id", "url", "fetched_at", "host").agg(
         F.sum(F.size("active")).cast("long").alias("n_active"),

@@ -637,6 +637,18 @@ def test_temporal_lists(spark):
     assert not any(r["blocked"] for r in urlfilter.evaluate(df, empty).collect())
 
 
+def test_temporal_lists_within_a_day(spark):
+    log = [("l", "bad.org", "add", "2024-01-05 08:00:00"), ("l", "bad.org", "remove", "2024-01-05 20:00:00"), ("l", "tie.org", "remove", "2024-01-05 08:00:00"), ("l", "tie.org", "add", "2024-01-05 08:00:00")]
+    at = ["2024-01-05 07:59:59", "2024-01-05 08:00:00", "2024-01-05 19:59:59", "2024-01-05 20:00:00", "2024-01-06 00:00:00"]
+    caps = spark.createDataFrame([(k, "http://bad.org/", t) for k, t in enumerate(at)] + [(9, "http://tie.org/", at[1])], "page_id long, url string, fetched_at string")
+    marks = spark.createDataFrame(log, "list string, pattern string, action string, at string")
+    for kind in ("string", "timestamp", "timestamp_ntz"):
+        out = urlfilter.evaluate(caps.withColumn("fetched_at", F.col("fetched_at").cast(kind)), marks.withColumn("at", F.col("at").cast(kind)))
+        assert {r["page_id"]: r["blocked"] for r in out.collect()} == {0: False, 1: True, 2: True, 3: False, 4: False, 9: True}
+    days = urlfilter.evaluate(caps.withColumn("fetched_at", F.col("fetched_at").cast("date")), marks)
+    assert dict(days.dtypes)["fetched_at"] == "date"
+
+
 # ---------------------------------------------------------------- all queries, pipeline
 
 
