@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import keyed, stored, table
 from .graph import components
 
-MIN_CHARS = 32
+MIN_CHARS = 10
 SHINGLE, SAMPLED = 5, 12
 MINIMA, SMALL = 14, 8
 NUM, DEN = 80, 100

@@ -557,6 +557,12 @@ def test_fuzzy_lines_around_eight_words(spark):
     assert got <= set(want) and len(got) >= 0.98 * len(want) > 150
 
 
+def test_short_lines_that_repeat(spark):
+    rows = [(1, "released under the mit license.\nhome | about"), (2, "Released under the MIT license.\nhome | about"), (3, "short"), (4, "short")]
+    got = {(r["doc_id"], r["ln"]) for r in lines.repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {(2, 0), (2, 1)}
+
+
 # ---------------------------------------------------------------- 1: tool calls
 
 
