@@ -38,6 +38,9 @@ from .base import GID, Base, Detail, kept
 D = "__d_"
 
 
+STRATEGIES = ("auto", "hash", "probe", "indexed_probe", "join", "range", "multipass")
+
+
 @dataclass(frozen=True)
 class Options:
     fuse: bool = True
@@ -155,6 +158,8 @@ class Plan:
 
     def _strategy(self, p: list[int], s: Split) -> str:
         asked = self.phases[p[0]].strategy or self.options.strategy
+        if asked not in STRATEGIES:
+            raise ValueError(f"unknown strategy {asked!r}; there are {', '.join(STRATEGIES)}")
         if asked != "auto":
             return asked
         if self.phases[p[0]].bins:

@@ -232,3 +232,11 @@ def test_user_aggregate_may_report_early(bags):
 
     got = attach(Base.distinct(rdf, "a"), rdf, [A.udaf("v", 0, add, float).named("u")], R("a").same(B("a")))
     assert got.where("u IS NOT NULL").count() == got.count()
+
+
+@pytest.mark.parametrize("name", ["sorted", "parallel", "hsah"])
+def test_an_unknown_strategy_is_refused(spark, sf, name):
+    from attachagg import workloads
+
+    with pytest.raises(ValueError, match=name):
+        workloads._tri(spark, sf, strategy=name).to_df()
