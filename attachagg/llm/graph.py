@@ -25,7 +25,8 @@ def components(links: DataFrame, kind: str = "long") -> DataFrame:
             break
         before = mark
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
+        # Stored, so that Spark may split the join of a node with very many neighbours.
+        least = stored(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")))
         # Larger neighbours go under the smallest of the node and its neighbours.
         large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         # What hangs below a node goes, with the node, under the smallest of it.

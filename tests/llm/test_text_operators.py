@@ -12,7 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from attachagg.llm import decontaminate, graph, jaccard, lines, packing, passages, quality, tokens, toolcalls, toxicity, urlfilter
+from attachagg.llm import decontaminate, graph, jaccard, lines, packing, passages, quality, tokens, toolcalls, toxicity, trie, urlfilter
 from attachagg.llm.queries import queries
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -205,14 +205,67 @@ def test_similarity_join_of_long_sets_frequent_in_short_ones(spark):
     assert got == want
 
 
+def test_similarity_join_of_two_copies_of_quoted_fragments(spark):
+    """Two long near copies; 800 short documents quote fragments of all they have in common."""
+    rnd = random.Random(77)
+    words = vocabulary(78, 3000)
+    base = [rnd.choice(words) for _ in range(300)]
+    other = list(base)
+    other[150] = "changed"
+    rows = [(1, " ".join(base)), (2, " ".join(other))]
+    for k in range(800):
+        at = rnd.randrange(0, 264)
+        rows.append((10 + k, " ".join([*rnd.choice([base, other])[at : at + 36], *(rnd.choice(words) for _ in range(4 + k % 9))])))
+    got = {r["doc_id"]: r["component_id"] for r in jaccard.similar_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[2] == 1 and got == brute_components(rows)
+
+
 def test_trie_prunes_but_loses_nothing():
     rnd = random.Random(1)
-    sets = [sorted(rnd.sample(range(30), rnd.randint(3, 10))) for _ in range(60)]
-    trie = jaccard.Trie()
-    for k, s in enumerate(sets):
-        trie.add(s, k, k % 4)
-    got = {(m, int(q)) for m, found, _ in trie.search(sets, [3] * 60, [1] * 60) for q in found}
-    assert got == {(k, q) for q, s in enumerate(sets) for k, x in enumerate(sets) if len(set(x) & set(s)) >= 3 and k % 4 != 1}
+    for span, least, most in ((12, 1, 10), (30, 3, 12), (400, 20, 90)):
+        base = [sorted(rnd.sample(range(span), rnd.randint(least, most))) for _ in range(40)]
+        sets = base + [sorted({*b, rnd.randrange(span)} - {rnd.choice(b)} or {0}) for b in base] + base[:5]
+        arrays = [np.array(s, np.int64) for s in sets]
+        kinds = [k % 4 for k in range(len(sets))]
+        asked = trie.Queries(arrays, [1] * len(sets), span)
+        got = [(m, int(q), int(n)) for m, found, common in trie.links(trie.build(arrays, kinds), asked) for q, n in zip(found, common, strict=True) if kinds[m] != 1]
+        want = [(m, q, len(set(x) & set(s))) for q, s in enumerate(sets) for m, x in enumerate(sets) if 100 * len(set(x) & set(s)) >= 80 * len(set(x) | set(s)) and kinds[m] != 1]
+        assert sorted(got) == sorted(want) and len(want) > 80
+
+
+def test_trie_memory_grows_with_the_sets_only():
+    import tracemalloc
+
+    rnd = np.random.default_rng(7)
+    peak = {}
+    for n in (7_500, 30_000):
+        rows = [(k, k, np.sort(rnd.integers(0, 1 << 63, 6).astype(np.uint64))) for k in range(n)]
+        rows += [(n + k, n + k, rows[k][2]) for k in range(5)]
+        tracemalloc.start()
+        assert len(set(jaccard.block_links(rows, iter([])))) == 5
+        peak[n] = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+    assert peak[30_000] < 5 * peak[7_500] and peak[30_000] < 120_000_000
+
+
+def test_parts_lose_no_pair_of_short_sets():
+    """Every two short sets at the threshold share a key, whatever their sizes and the place of the edits."""
+    rnd = np.random.default_rng(17)
+    for _ in range(1500):
+        n = int(rnd.integers(1, jaccard.WHOLE + 1))
+        a = rnd.integers(0, 1 << 63, n).astype(np.uint64)
+        most = (n + n * 5 // 4) // 9
+        out, extra = int(rnd.integers(0, most + 1)), int(rnd.integers(0, most + 1))
+        b = np.concatenate([a[out:], rnd.integers(0, 1 << 63, extra).astype(np.uint64)])
+        common = len(a) - min(out, n)
+        if not len(b) or 100 * common < 80 * (n + len(b) - common):
+            continue
+        h = np.concatenate([np.sort(a), np.sort(b)])
+        rows = np.repeat([0, 1], [n, len(b)])
+        sizes = np.array([n, len(b)])
+        both = [jaccard.part_keys(rows, h, sizes), jaccard.neighbour_keys(rows, h, sizes)]
+        keys = [set(np.concatenate([k[r == i] for r, k in both]).tolist()) for i in (0, 1)]
+        assert keys[0] & keys[1], (n, len(b), common)
 
 
 def test_components_of_paths_stars_and_loops(spark):
