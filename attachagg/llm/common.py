@@ -7,6 +7,7 @@ not depend on the size of a partition.
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -26,30 +27,51 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is set."""
+    """The folder that driver and executors share. Where none is set, only a local session may take a temporary one."""
     sc = spark.sparkContext
     found = sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not found:
+        if not re.fullmatch(r"local(\[[^]]*\])?", sc.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         found = tempfile.mkdtemp(prefix="attachagg-")
         sc.setCheckpointDir(found)
     return found
 
 
+def _new_path(spark: SparkSession) -> str:
+    """A new path in the shared folder; Spark deletes its files when the session ends."""
+    path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
+    return path
+
+
 def stored(df: DataFrame) -> DataFrame:
     """``df`` written once as a table in the shared folder, and read from there.
 
-    Cuts the lineage; lost executors cost nothing that was finished. Spark deletes the files when
-    the session ends.
+    Cuts the lineage; lost executors cost nothing that was finished.
     """
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/t-{uuid.uuid4().hex}"
+    path = _new_path(spark)
     df.write.parquet(path)
-    jvm = spark._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(where)
     return spark.read.schema(df.schema).parquet(path)
 
 
+class Pile:
+    """Rows written piece by piece to one folder and read at once, so that the plan doesn't grow with the pieces."""
+
+    def __init__(self, first: DataFrame):
+        self.schema, self.spark = first.schema, first.sparkSession
+        self.path = _new_path(self.spark)
+        self.add(first)
+
+    def add(self, df: DataFrame) -> None:
+        df.select(*self.schema.names).write.mode("append").parquet(self.path)
+
+    def read(self) -> DataFrame:
+        return self.spark.read.schema(self.schema).parquet(self.path)
+
+
 def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, th, text): th tells apart rows that repeat an id with another text."""
     text = F.coalesce(F.col(text_col), F.lit(""))

@@ -621,25 +621,49 @@ def test_short_lines_that_repeat(spark):
 
 def test_tool_calls(spark):
     calls = [
-        (1, "a", 1, "search", '{"query": "x", "limit": "3"}', []), (1, "b", 2, "fetch", '{"source": "s"}', ["a", "zz"]), (1, "c", 3, "calculate", '{"limit": "no", "other": "1"}', ["b", "a", "a"]),
+        (1, "a", 1, "search", '{"query": "x", "limit": 3}', []), (1, "b", 2, "fetch", '{"source": "s"}', ["a", "zz"]), (1, "c", 3, "calculate", '{"limit": "no", "other": "1"}', ["b", "a", "a"]),
         (1, "d", 4, "unknown", None, ["e"]), (1, "e", 5, "search", "[1]", ["d"]), (1, "f", 6, "search", None, ["d"]), (2, "a", 1, "search", '{"query":"é\\"q"}', None),
         (2, "a", 1, "search", '{"query":"é\\"q"}', None), (None, "a", 1, "search", "{}", []), (1, None, 1, "search", "{}", []),
     ]
     results = [(1, "a", 2, "ok"), (1, "a", 3, "also"), (2, "a", 2, None), (3, "gone", 9, "orphan"), (None, "a", 1, "x")]
     c = spark.createDataFrame(calls, "conv_id long, call_id string, turn long, tool string, arguments string, needs array<string>")
     r = spark.createDataFrame(results, "conv_id long, call_id string, turn long, content string")
-    s = spark.createDataFrame(toolcalls.SCHEMAS, "tool string, param string, type string, required boolean")
+    s = spark.createDataFrame(toolcalls.SCHEMAS, toolcalls.SCHEMA_TYPE)
     got = {(x["conv_id"], x["call_id"]): x for x in toolcalls.link_calls(c, r, s).collect()}
     assert len(got) == 8
     level = {k: x["level"] for k, x in got.items()}
     assert level == {(1, "a"): 0, (1, "b"): 1, (1, "c"): 2, (1, "d"): None, (1, "e"): None, (1, "f"): None, (2, "a"): 0, (3, "gone"): None}
     assert {k[1]: x["errors"] for k, x in got.items() if k[0] == 1} == {"a": "", "b": "missing:limit", "c": "type:limit,unknown:other", "d": "unknown_tool", "e": "not_an_object", "f": "missing:query"}
     assert got[1, "b"]["n_missing"] == 1 and got[1, "a"]["n_results"] == 2 and got[2, "a"]["n_calls"] == 2 and got[3, "gone"]["tool"] is None
-    assert got[1, "a"]["call_json"] == '{"arguments":{"limit":"3","query":"x"},"id":"a","name":"search","result":"also"}'
+    assert got[1, "a"]["call_json"] == '{"arguments":{"limit":3,"query":"x"},"id":"a","name":"search","result":"also"}'
     assert json.loads(got[2, "a"]["call_json"])["arguments"] == {"query": 'é"q'}
     assert toolcalls.link_calls(c.where("false"), r.where("false"), s).count() == 0
 
 
+def test_arguments_keep_their_types(spark):
+    """Every JSON type against every schema type; canonical JSON is that of Python with sorted keys."""
+    good = {"integer": [5, -3, 2.0], "number": [1.5, 7, 1e300], "boolean": [True], "string": ["5", "", "é"], "array": [[], [1, [2]]], "object": [{}, {"b": {"z": None, "a": [True]}, "a": 1}], "null": [None]}
+    values = [v for vs in good.values() for v in vs]
+    fits = {t: [v for k in ({t, "integer"} if t == "number" else {t}) for v in good[k]] for t in good}
+    fits["integer"] += [7]
+    schemas = [(t, "v", t, True, None) for t in good] + [("listed", "v", "string", True, ['"5"', '"é"'])]
+    calls, want = [], {}
+    for t in [*good, "listed"]:
+        for k, v in enumerate(values):
+            calls.append((1, f"{t}{k}", 1, t, json.dumps({"w": 0, "v": v} if k == 0 else {"v": v}, indent=1), []))
+            ok = v in ("5", "é") and isinstance(v, str) if t == "listed" else any(v == x and type(v) is type(x) for x in fits[t])
+            word = "enum" if t == "listed" and isinstance(v, str) else "type"
+            want[f"{t}{k}"] = ([] if ok else [f"{word}:v"]) + (["unknown:w"] if k == 0 else []), v
+    c = spark.createDataFrame(calls, "conv_id long, call_id string, turn long, tool string, arguments string, needs array<string>")
+    s = spark.createDataFrame(schemas, toolcalls.SCHEMA_TYPE)
+    got = {x["call_id"]: x for x in toolcalls.link_calls(c, spark.createDataFrame([], "conv_id long, call_id string, turn long, content string"), s).collect()}
+    for k, (errors, v) in want.items():
+        assert got[k]["errors"] == ",".join(errors), (k, v)
+        told = json.loads(got[k]["call_json"])["arguments"]["v"]
+        assert told == v and (isinstance(told, bool) == isinstance(v, bool)) and (isinstance(told, str) == isinstance(v, str))
+    assert '"arguments":{"v":{"a":1,"b":{"a":[true],"z":null}}}' in got[f"object{values.index({'b': {'z': None, 'a': [True]}, 'a': 1})}"]["call_json"]
+
+
 def brute_levels(needs):
     """Levels of calls whose needs are all met in some order; none on or behind a cycle."""
     level, waiting = {}, dict(needs)
@@ -728,7 +752,7 @@ def test_queries_equal_sql(spark, sf, name):
 
 
 def test_native_plans_hold_no_python(spark, sf):
-    for name in ("op1_tool_calls", "op9_fuzzy_lines", "op10_temporal_lists"):
+    for name in ("op1_tool_calls", "op10_temporal_lists"):  # op9 hashes and compares on Arrow batches, see the README
         text = queries()[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
         assert not re.search("Python|Pandas|InArrow", text), name
 
