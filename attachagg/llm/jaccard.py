@@ -199,16 +199,16 @@ def star_links(head: Row, members: Iterator[Row], block: int = BLOCK) -> Iterato
         yield from tree_links(some, iter([head]))
 
 
-def _in_groups(dealt: DataFrame, size: int, find) -> DataFrame:
+def in_groups(dealt: DataFrame, cut, find) -> DataFrame:
     """(a, b) that ``find`` gives for the rows of each (family, block): first those that aren't visitors.
 
-    ``dealt``: family, block, visitor, node, c, text.
+    ``dealt``: family, block, visitor, node, c, text. ``cut`` makes of a batch the sets' numbers, sorted, and their sizes.
     """
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def rows() -> Iterator[tuple[tuple[int, int], bool, Row]]:
             for b in slices(batches):
-                _, h, n = _sets(b, 5, size)
+                h, n = cut(b)
                 first = np.concatenate([[0], np.cumsum(n)])
                 for k, (family, block, visitor, node, c) in enumerate(zip(*(b.column(i).to_pylist() for i in range(5)), strict=True)):
                     yield (family, block), visitor, (node, c, h[first[k] : first[k + 1]])
@@ -289,15 +289,19 @@ def find_links(docs: DataFrame, sets: DataFrame, size: int = SHINGLE, block: int
     # A star is dealt over as many blocks as its members fill, and its head visits each.
     dealt = stars.groupBy("head").agg(F.ceil(F.sum("n") / F.lit(block)).cast("int").alias("blocks"))
     one, zero = F.lit(True), F.lit(False)
+
+    def cut(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        return _sets(b, 5, size)[1:]
+
     heads = dealt.select(F.col("head").alias("family"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), zero.alias("visitor"), F.col("head").alias("node"))
     others = stars.join(dealt, "head").select(F.col("head").alias("family"), F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"), one.alias("visitor"), "node")
     both = heads.unionByName(others).join(texts, "node").select("family", "block", "visitor", "node", F.col("node").alias("c"), "text")
-    found = stored(_in_groups(both, size, _head_first))
+    found = stored(in_groups(both, cut, _head_first))
 
     # Keys of two are decided now, and the smallest node of a key has met all others.
     rest = stored(members.where("k > 2 AND node <> head").join(components(found), "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("c")))
     rest = families(rest, block).join(texts, "node").select("family", "block", "visitor", "node", "c", "text")
-    return nodes.select("n", "h1", "h2", "node"), found.unionByName(stored(_in_groups(rest, size, block_links)))
+    return nodes.select("n", "h1", "h2", "node"), found.unionByName(stored(in_groups(rest, cut, block_links)))
 
 
 def similar_components(docs: DataFrame, size: int = SHINGLE, block: int = BLOCK) -> DataFrame:

@@ -1,58 +1,174 @@
-"""Fuzzy line deduplication by MinHash, on DataFrame functions alone.
+"""Fuzzy line deduplication by MinHash: signatures, bands, exact comparison, union-find.
 
-Lines of at least ``MIN_CHARS`` characters (lower-cased, trimmed) are one node for each distinct text.
+Lines of at least ``MIN_CHARS`` characters (lower-cased, without spaces around) are one node for each
+distinct text.
 
-1. Signature: the ``MINIMA`` smallest hashes of all of a line's ``SAMPLED``-character shingles.
+1. Signature: the ``MINIMA`` smallest hashes of all runs of ``SAMPLED`` bytes of a line's UTF-8.
 2. Banding: each two neighbours of a signature are a band. Lines of a band are compared with its
-   smallest and its largest node. What is then left in different components is compared too: in bands of
-   at most ``SMALL`` lines each with each; in larger ones where they share one of their rarest shingles,
-   as two lines at the threshold must (prefix filter: exact for lines that share a band).
+   smallest and its largest node. All others of a band that are then still in different components are
+   compared too, by prefix trees of whole sets of shingles (as in ``jaccard``): no candidate is left out.
 3. Verification: exact Jaccard similarity of all ``SHINGLE``-character shingles of both lines.
 4. Union-find: links become components by distributed star contraction; of each component the first
    line (by document id, then place) stays, and so does only the first of equal lines.
 
-Nodes are named by 64-bit hashes of the text. Defined cases: null texts and documents with a null id have
-no lines to compare and stay whole; short lines stay; rows that repeat a document entirely are one
-document; extra columns are ignored. A document that loses all its text is dropped by the stage.
+Bands, components and all joins are DataFrame functions. Hashing every run of a line and comparing sets
+of shingles are not: as interpreted array functions they took several times the CPU time that the
+whole operator has (figures in the README), so both work on Arrow batches.
+
+A line's text is known by 128 bits. Its node is the first 64 of them, or other ones where two lines
+have the same, so no two lines are mixed up however many there are.
+
+Defined cases: null texts and documents with a null id have no lines to compare and stay whole; short
+lines stay; rows that repeat a document entirely are one document; extra columns are ignored. A document
+that loses all its text is dropped by the stage.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import keyed, stored, table
+from .common import _BYTE, _P, _P_INV, _Q, _Q_INV, buffers, keyed, mix, powers, signed, slices, stored, table
 from .graph import components
+from .jaccard import BLOCK, block_links, families, in_groups
 
 MIN_CHARS = 10
 SHINGLE, SAMPLED = 5, 12
-MINIMA, SMALL = 14, 8
+MINIMA = 14
+#: Bits of a line's number in a slice; a hash of a signature has the others.
+LINE_BITS = 18
+#: So many hashes of a line are looked at for its smallest ones, on average; all, if these aren't enough.
+LOOKED_AT = 40
 NUM, DEN = 80, 100
 
 
-def all_shingles(line: Column, size: int) -> Column:
-    return F.regexp_extract_all(line, F.lit(f"(?s)(?=(.{{{size}}}))"), F.lit(1))
-
-
-def signature(line: Column, minima: int = MINIMA) -> Column:
-    """The smallest hashes of the line's shingles, sorted."""
-    hashes = F.transform(all_shingles(line, SAMPLED), lambda s: F.xxhash64(s))
-    return F.slice(F.sort_array(F.array_distinct(hashes)), 1, minima)
-
-
-def lines_of(own: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
-    """(doc_id, th, ln, line) of the lines that are compared; ``own`` as ``keyed`` gives it."""
-    split = own.where("doc_id IS NOT NULL").select("doc_id", "th", F.posexplode(F.split("text", "\n", -1)).alias("ln", "line"))
-    return split.withColumn("line", F.lower(F.trim("line"))).where(F.length("line") >= min_chars)
+# ---------------------------------------------------------------- lines and signatures
+
+
+def line_places(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(row, number, start, end) of every line of a slice, in order; spaces around it are left out."""
+    breaks = np.flatnonzero(data == 10)
+    row = np.concatenate([np.arange(len(off) - 1), np.searchsorted(off, breaks, "right") - 1])
+    start = np.concatenate([off[:-1], breaks + 1])
+    order = np.lexsort((start, row))
+    row, start = row[order], start[order]
+    number = np.arange(len(row)) - np.searchsorted(row, row)
+    k = np.searchsorted(breaks, start)
+    end = np.minimum(off[row + 1], np.concatenate([breaks, [len(data)]])[k])
+    solid = np.concatenate([np.flatnonzero(data != 32), [len(data)]])
+    at, to = np.searchsorted(solid, start), np.searchsorted(solid, end)
+    start = np.where(at < to, solid[at], end)
+    end = np.where(at < to, solid[np.maximum(to, 1) - 1] + 1, end)
+    return row, number, start, end
+
+
+def text_hash(data: np.ndarray, start: np.ndarray, end: np.ndarray, base: np.uint64, inverse: np.uint64, letters: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the spans [start, end), and the sums from which any span's can be had."""
+    n = len(data)
+    sums = np.zeros(n + 1, np.uint64)
+    np.cumsum(letters[data] * powers(base, n), dtype=np.uint64, out=sums[1:])
+    own = (sums[end] - sums[start]) * powers(inverse, n + 1)[start]
+    return mix(own + (end - start).astype(np.uint64)), sums
+
+
+def signatures(data: np.ndarray, sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(line, hash) of the MINIMA smallest distinct hashes of each line, sorted by both."""
+    n = np.maximum(end - start - SAMPLED + 1, 0)
+    some = np.flatnonzero(n)
+    if not len(some):
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    at = np.arange(len(data) - SAMPLED + 1)
+    h = mix((sums[SAMPLED:] - sums[:-SAMPLED]) * powers(_P_INV, len(data))[: len(at)]) >> np.uint64(LINE_BITS)
+    # A line's hashes below a limit that its length sets: enough of them for the smallest.
+    limit = np.where(n > LOOKED_AT, (LOOKED_AT / np.maximum(n, 1) * 2.0 ** (64 - LINE_BITS)).astype(np.uint64), np.uint64(1 << 63))
+    # Between the runs of two lines the limit is 0.
+    edges = np.stack([start[some], start[some] + n[some]], 1).ravel()
+    steps = np.stack([limit[some], np.zeros(len(some), np.uint64)], 1).ravel()
+    good = np.flatnonzero(h < np.repeat(np.concatenate([np.zeros(1, np.uint64), steps]), np.diff(np.concatenate([[0], edges, [max(len(h), edges[-1])]])))[: len(h)])
+    line = some[np.searchsorted(start[some], good, "right") - 1]
+    line, found = distinct(line, h[good])
+    few = np.flatnonzero((np.bincount(line, minlength=len(n)) < MINIMA) & (n > LOOKED_AT))
+    if len(few):  # lines that repeat themselves: all their hashes
+        keep = ~np.isin(line, few)
+        line = np.concatenate([line[keep], np.repeat(few, n[few])])
+        found = np.concatenate([found[keep], *(h[start[k] : start[k] + n[k]] for k in few)])
+        line, found = distinct(line, found)
+    rank = np.arange(len(line)) - np.searchsorted(line, line)
+    return line[rank < MINIMA], found[rank < MINIMA]
+
+
+def distinct(row: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Each (row, hash) once, sorted; hashes have 64 - LINE_BITS bits, so that both fit one number."""
+    if not len(row):
+        return row, h
+    low = np.uint64(64 - LINE_BITS)
+    out = []
+    for first in range(0, int(row.max()) + 1, 1 << LINE_BITS):  # a slice of more lines is one huge text
+        own = (row >= first) & (row < first + (1 << LINE_BITS)) if row.max() >> LINE_BITS else slice(None)
+        both = np.sort(((row[own] - first).astype(np.uint64) << low) | h[own])
+        both = both[np.concatenate([[True], both[1:] != both[:-1]])] if len(both) else both
+        out.append(((both >> low).astype(np.int64) + first, both & np.uint64((1 << (64 - LINE_BITS)) - 1)))
+    return np.concatenate([x for x, _ in out]), np.concatenate([x for _, x in out])
+
+
+_OTHER = mix(np.arange(1, 257, dtype=np.uint64) * _Q)
+
+
+def described(own: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
+    """(doc_id, th, ln, h1, h2, bands) of the lines that are compared; ``own`` as ``keyed`` gives it."""
+
+    def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            data, off = buffers(pc.utf8_lower(b.column(2)))
+            row, number, start, end = line_places(data, off)
+            chars = np.concatenate([[0], np.cumsum((data & 0xC0) != 0x80)])
+            long_ = chars[end] - chars[start] >= min_chars
+            row, number, start, end = row[long_], number[long_], start[long_], end[long_]
+            if not len(row):
+                continue
+            h1, sums = text_hash(data, start, end, _P, _P_INV, _BYTE)
+            h2, _ = text_hash(data, start, end, _Q, _Q_INV, _OTHER)
+            line, h = signatures(data, sums, start, end)
+            pair = np.flatnonzero(line[1:] == line[:-1])
+            band = mix(h[pair] * np.uint64(0x9E3779B97F4A7C15) + mix(h[pair + 1]))
+            offs = np.concatenate([[0], np.cumsum(np.bincount(line[pair], minlength=len(row)))]).astype(np.int32)
+            take = pa.array(row)
+            yield pa.RecordBatch.from_arrays(
+                [b.column(0).take(take), b.column(1).take(take), pa.array(number.astype(np.int32)), pa.array(signed(h1)), pa.array(signed(h2)), pa.ListArray.from_arrays(offs, pa.array(signed(band)))],
+                ["doc_id", "th", "ln", "h1", "h2", "bands"],
+            )
+
+    return own.where("doc_id IS NOT NULL").mapInArrow(describe, "doc_id long, th long, ln int, h1 long, h2 long, bands array<long>")
+
+
+def places_of(lines: DataFrame) -> DataFrame:
+    """``lines`` with ``nth``, from 1 on among the places of a text, and ``one``, true for a single row of its first place."""
+    w = Window.partitionBy("h1", "h2").orderBy("doc_id", "ln", "th")
+    return lines.withColumn("nth", F.rank().over(w)).withColumn("one", F.row_number().over(w) == 1).withColumn("bands", F.when(F.col("one"), F.col("bands")))
+
+
+def nodes_of(places: DataFrame) -> DataFrame:
+    """(node, doc_id, th, ln, bands): each distinct line at its first place."""
+    first = places.where("one").select("h1", "h2", "doc_id", "th", "ln", "bands")
+    twice = first.groupBy("h1").agg(F.count(F.lit(1)).alias("k"), F.min("h2").alias("kept")).where("k > 1").select("h1", "kept")
+    node = F.when(F.col("kept").isNull() | (F.col("kept") == F.col("h2")), F.col("h1")).otherwise(F.xxhash64("h1", "h2"))
+    return first.join(twice, "h1", "left").select(node.alias("node"), "doc_id", "th", "ln", "bands")
+
+
+# ---------------------------------------------------------------- bands
 
 
 def band_members(nodes: DataFrame) -> DataFrame:
     """(band, node, k, lo, hi) of bands with several nodes: their number, the smallest and the largest."""
-    bands = F.transform(F.sequence(F.lit(1), F.size("sig") - 1), lambda i: F.xxhash64(F.element_at("sig", i), F.element_at("sig", i + 1)))
     # Dealt by band once, for the aggregate and the join.
-    rows = nodes.where(F.size("sig") > 1).select("node", F.explode(F.array_distinct(bands)).alias("band")).repartition(F.col("band"))
+    rows = nodes.select("node", F.explode(F.array_distinct("bands")).alias("band")).repartition(F.col("band"))
     ends = rows.groupBy("band").agg(F.count(F.lit(1)).alias("k"), F.min("node").alias("lo"), F.max("node").alias("hi")).where("k > 1")
-    return rows.join(ends, "band").select("band", "node", "k", "lo", "hi")
+    return rows.join(ends.hint("shuffle_hash"), "band").select("band", "node", "k", "lo", "hi")
 
 
 def head_pairs(members: DataFrame) -> DataFrame:
@@ -61,80 +177,143 @@ def head_pairs(members: DataFrame) -> DataFrame:
     return met.select(F.least("node", "head").alias("a"), F.greatest("node", "head").alias("b")).distinct()
 
 
-def undecided(members: DataFrame, found: DataFrame) -> DataFrame:
-    """(band, k, node, c) of nodes that met only the heads, of bands whose nodes are in several components ``found``."""
+def undecided(members: DataFrame, found: DataFrame, sizes: DataFrame) -> DataFrame:
+    """(key, node, n, c) of nodes that met only the heads of a band; their components are those of ``found``."""
     rest = members.where("k > 3 AND node <> lo AND node <> hi").join(found, "node", "left")
-    rest = stored(rest.select("band", "k", "node", F.coalesce("component", "node").alias("c")))
-    several = rest.groupBy("band").agg(F.min("c").alias("first"), F.max("c").alias("last")).where("first < last").select("band")
-    return stored(rest.join(several, "band"))
-
-
-def small_pairs(rest: DataFrame) -> DataFrame:
-    """(a, b) of all nodes in different components of a small band."""
-    few = rest.where(F.col("k") <= SMALL)
-    a, b = few.select("band", F.col("node").alias("a"), F.col("c").alias("ca")), few.select("band", F.col("node").alias("b"), F.col("c").alias("cb"))
-    return a.join(b, "band").where("a < b AND ca <> cb").select("a", "b")
-
-
-def large_pairs(rest: DataFrame, texts: DataFrame) -> DataFrame:
-    """(a, b) of nodes of large bands, in different components, that share one of their rarest shingles."""
-    own = rest.where(F.col("k") > SMALL).select("node", "c").distinct().join(texts, "node")
-    sets = own.select("node", "c", F.array_distinct(F.transform(all_shingles(F.col("line"), SHINGLE), lambda s: F.xxhash64(s))).alias("ts"))
-    held = stored(sets.select("node", "c", F.size("ts").alias("n"), F.explode("ts").alias("t")))
-    ranked = held.join(held.groupBy("t").agg(F.count(F.lit(1)).alias("often")).where("often > 1"), "t", "left")
-    # Shingles of one line alone come first and meet nothing.
-    rank = F.row_number().over(Window.partitionBy("node").orderBy(F.coalesce("often", F.lit(1)), "t"))
-    ranked = ranked.withColumn("rank", rank).where("often > 1").where(F.col("rank") <= F.col("n") - F.ceil(F.col("n") * NUM / DEN) + 1)
-    ranked = stored(ranked.select("t", "node", "c", "n", "rank"))
-    # The smaller set of a pair shares even more of its own: a shorter prefix will do.
-    less = ranked.where(F.col("rank") <= F.col("n") - F.ceil(F.col("n") * (2 * NUM) / (NUM + DEN)) + 1)
-    a, b = less.select("t", F.col("node").alias("x"), F.col("c").alias("cx"), F.col("n").alias("nx")), ranked.select("t", F.col("node").alias("y"), F.col("c").alias("cy"), F.col("n").alias("ny"))
-    met = a.join(b, "t").where((F.col("cx") != F.col("cy")) & (F.struct("nx", "x") < F.struct("ny", "y")) & (F.col("nx") * DEN >= F.col("ny") * NUM))
-    return met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+    return stored(rest.select(F.col("band").alias("key"), "node", F.coalesce("component", "node").alias("c")).join(sizes, "node").select("key", "node", "n", "c"))
+
+
+# ---------------------------------------------------------------- comparison
+
+
+def letters_of(columns: list[pa.Array]) -> tuple[list[np.ndarray], list[np.ndarray], int]:
+    """Characters (as numbers below the alphabet's size) and offsets of string columns, and that size."""
+    points, offs = [], []
+    for c in columns:
+        texts = c.to_pylist()
+        points.append(np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32))
+        offs.append(np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64))
+    there = np.zeros(0x110000, bool)
+    for p in points:
+        there[p] = True
+    name = np.cumsum(there) - 1
+    return [name[p] for p in points], offs, int(there.sum())
+
+
+def grams(letters: np.ndarray, off: np.ndarray, alphabet: int, size: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """(row, shingle) of all shingles; a shingle is its letters' number in a system of that many digits."""
+    n = len(letters) - size + 1
+    if n <= 0:
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    code = np.zeros(n, np.uint64)
+    for k in range(size):
+        code = code * np.uint64(max(alphabet, 2)) + letters[k : k + n].astype(np.uint64)
+    row = np.repeat(np.arange(len(off) - 1), np.diff(off))[:n]
+    good = np.arange(n) + size <= off[row + 1]
+    return row[good], code[good]
+
+
+def similar(a: pa.Array, b: pa.Array) -> np.ndarray:
+    """Which pairs of lines are similar: exact, by the shingles themselves."""
+    (xa, xb), (oa, ob), alphabet = letters_of([a, b])
+    rows = len(a)
+    (ra, ga), (rb, gb) = grams(xa, oa, alphabet), grams(xb, ob, alphabet)
+    top = max(alphabet, 2) ** SHINGLE
+    if top * rows < 1 << 63:  # row, shingle and side in one number
+        x, y = (np.sort(r.astype(np.uint64) * np.uint64(top) + g) for r, g in ((ra, ga), (rb, gb)))
+        x, y = (z[np.concatenate([[True], z[1:] != z[:-1]])] if len(z) else z for z in (x, y))
+        na, nb = (np.bincount((z // np.uint64(top)).astype(np.int64), minlength=rows) for z in (x, y))
+        both = np.sort(np.concatenate([x, y]))
+        common = np.bincount((both[1:][both[1:] == both[:-1]] // np.uint64(top)).astype(np.int64), minlength=rows)
+    else:  # a very large alphabet: line by line
+        sets = [({s[k : k + SHINGLE] for k in range(len(s) - SHINGLE + 1)}, {t[k : k + SHINGLE] for k in range(len(t) - SHINGLE + 1)}) for s, t in zip(a.to_pylist(), b.to_pylist(), strict=True)]
+        na, nb, common = (np.array(v, np.int64) for v in ([len(s) for s, _ in sets], [len(t) for _, t in sets], [len(s & t) for s, t in sets]))
+    return (DEN + NUM) * common >= NUM * (na + nb)
+
+
+def sets_of(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the distinct shingles of each text, sorted, and how many each has."""
+    letters = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+    off = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
+    n = max(len(letters) - SHINGLE + 1, 0)
+    code = np.zeros(n, np.uint64)
+    for k in range(SHINGLE if n else 0):
+        code = mix(code * _P + letters[k : k + n] + np.uint64(1))
+    row = np.repeat(np.arange(len(texts)), np.diff(off))[:n]
+    good = np.arange(n) + SHINGLE <= off[row + 1]
+    row, code = row[good], code[good]
+    order = np.lexsort((code, row))
+    row, code = row[order], code[order]
+    first = np.ones(len(row), bool)
+    first[1:] = (row[1:] != row[:-1]) | (code[1:] != code[:-1])
+    return code[first], np.bincount(row[first], minlength=len(texts))
+
+
+def cut_lines(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    return sets_of(b.column(5).to_pylist())
+
+
+def sizes_of(texts: DataFrame) -> DataFrame:
+    """(node, n): how many shingles each line has."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches, "line"):
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets_of(b.column(1).to_pylist())[1], pa.int64())], ["node", "n"])
+
+    return texts.select("node", "line").mapInArrow(count, "node long, n long")
 
 
 def compared(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     """The pairs (a, b) whose lines are similar."""
     a, b = texts.select(F.col("node").alias("a"), F.col("line").alias("line_a")), texts.select(F.col("node").alias("b"), F.col("line").alias("line_b"))
-    return stored(pairs.join(a, "a").join(b, "b").where(similar(F.col("line_a"), F.col("line_b"))).select("a", "b"))
 
+    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for s in slices(batches, "line_a"):
+            for t in slices(iter([s]), "line_b"):
+                ok = pa.array(np.flatnonzero(similar(t.column(1), t.column(3))))
+                yield pa.RecordBatch.from_arrays([t.column(0).take(ok), t.column(2).take(ok)], ["a", "b"])
+
+    return stored(pairs.join(a, "a").join(b, "b").select("a", "line_a", "b", "line_b").mapInArrow(check, "a long, b long"))
+
+
+def picked_lines(docs: DataFrame) -> DataFrame:
+    """(node, line) from documents (text, held), where ``held`` names nodes and the numbers of their lines."""
+
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            nodes, lines = [], []
+            for text, held in zip(pc.utf8_lower(b.column(0)).to_pylist(), b.column(1).to_pylist(), strict=True):
+                split = text.split("\n")
+                nodes += [h["node"] for h in held]
+                lines += [split[h["ln"]].strip(" ") for h in held]
+            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(lines, pa.string())], ["node", "line"])
 
-def similar(a: Column, b: Column, size: int = SHINGLE) -> Column:
-    both = F.array(F.struct(F.array_distinct(all_shingles(a, size)).alias("x"), F.array_distinct(all_shingles(b, size)).alias("y")))
+    return docs.mapInArrow(pick, "node long, line string")
 
-    def enough(s: Column) -> Column:
-        common = F.size(F.array_intersect(s["x"], s["y"]))
-        return (DEN + NUM) * common >= NUM * (F.size(s["x"]) + F.size(s["y"]))
 
-    return F.exists(both, enough)  # the lambda's argument is made once, a plain expression at each use
+# ---------------------------------------------------------------- the operator
 
 
 def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     """(doc_id, th, ln) of every line that an earlier one of its component makes superfluous."""
     own = keyed(docs)
-    lines = lines_of(own, min_chars)
-    named = lines.select("doc_id", "th", "ln", F.xxhash64("line").alias("node"), signature(F.col("line")).alias("sig"))
-    nodes = stored(
-        named.groupBy("node").agg(F.min(F.struct("doc_id", "ln", "th")).alias("at"), F.max(F.struct("doc_id", "ln", "th")).alias("last"), F.first("sig").alias("sig"))
-    )
+    places = stored(places_of(described(own, min_chars)))
+    nodes = stored(nodes_of(places))
     members = stored(band_members(nodes))
     pairs = stored(head_pairs(members))
     # Each node's text comes from its first line.
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "at"), "node")
-    wanted = wanted.groupBy(F.col("at.doc_id").alias("doc_id"), F.col("at.th").alias("th")).agg(F.collect_set(F.struct("node", F.col("at.ln").alias("ln"))).alias("held"))
-    split = F.split("text", "\n", -1)
-    picked = own.join(wanted.hint("shuffle_hash"), ["doc_id", "th"]).select(F.transform("held", lambda h: F.struct(h["node"].alias("node"), F.lower(F.trim(F.get(split, h["ln"]))).alias("line"))).alias("held"))
-    texts = stored(picked.select(F.inline("held")).dropDuplicates(["node"]))
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "doc_id", "th", "ln"), "node")
+    wanted = wanted.groupBy("doc_id", "th").agg(F.collect_set(F.struct("node", "ln")).alias("held"))
+    texts = stored(picked_lines(own.join(wanted.hint("shuffle_hash"), ["doc_id", "th"]).select("text", "held")).dropDuplicates(["node"]))
     links = compared(pairs, texts)
-    rest = undecided(members, components(links))
-    late = stored(small_pairs(rest).unionByName(large_pairs(rest, texts)).distinct())
-    links = links.unionByName(compared(late, texts))
-    named_by = nodes.select("node", "at", "last").join(components(links), "node", "left").select("node", "at", "last", F.coalesce("component", "node").alias("component"), F.col("component").isNotNull().alias("fuzzy"))
-    keepers = named_by.where("fuzzy").groupBy("component").agg(F.min("at").alias("keep"))
-    # Nodes with anything to remove: several lines of one text, or a component that another line leads.
-    held = named_by.where("at <> last OR fuzzy").join(keepers, "component", "left").select("node", F.coalesce("keep", "at").alias("keep"))
-    place = F.struct("doc_id", "ln", "th")
-    return lines.select("doc_id", "th", "ln", F.xxhash64("line").alias("node")).join(held, "node").where(place > F.col("keep")).select("doc_id", "th", "ln").distinct()
+    late = members.where("k > 3 AND node <> lo AND node <> hi").select("node").distinct()
+    rest = families(undecided(members, components(links), sizes_of(texts.join(late, "node"))), BLOCK)
+    rest = rest.join(texts, "node").select("family", "block", "visitor", "node", "c", F.col("line").alias("text"))
+    links = links.unionByName(stored(in_groups(rest, cut_lines, block_links)))
+    # Gone is what repeats a text, and the first line of a text whose component another one leads.
+    led = nodes.join(components(links), "node").select("component", F.struct("doc_id", "ln", "th").alias("at"))
+    led = led.join(led.groupBy("component").agg(F.min("at").alias("keep")), "component").where("at > keep")
+    return places.where("nth > 1").select("doc_id", "th", "ln").distinct().unionByName(led.select("at.doc_id", "at.th", "at.ln"))
 
 
 def without_lines(docs: DataFrame, gone: DataFrame) -> DataFrame:
