@@ -10,7 +10,7 @@ Intervals are folded to one row per pattern before the join, so a capture's suff
 most; a host with a third of all captures is a skewed probe side, which Spark splits.
 
 Defined cases: an entry or capture without pattern, url or time matches nothing; of changes of one
-pattern, list and time the last in the order remove, add decides; captures that repeat entirely are one row; a
+pattern, list and time the last in the order remove, add decides; captures that repeat are each evaluated; a
 host is lower-cased, without user, port and final dot; empty tables give no matches; extra columns
 are ignored.
 """
@@ -51,16 +51,19 @@ def evaluate(captures: DataFrame, log: DataFrame) -> DataFrame:
     by = intervals(log).groupBy("pattern").agg(F.collect_list(F.struct("list", "from", "to")).alias("spans"))
     dated = captures.schema["fetched_at"].dataType.typeName() == "date"
     fetched = F.col("fetched_at") if dated else F.col("fetched_at").cast("timestamp")  # a date is its first instant
-    own = captures.select("page_id", "url", fetched.alias("fetched_at"), host_of(F.col("url")).alias("host")).distinct()
+    own = captures.select("page_id", "url", fetched.alias("fetched_at"), host_of(F.col("url")).alias("host"))
+    # Equal captures are judged once and counted, then given back as often as they came.
+    own = own.groupBy("page_id", "url", "fetched_at", "host").agg(F.count(F.lit(1)).cast("int").alias("times"))
     looked = own.withColumn("pattern", F.explode_outer(F.when(F.length("host") > 0, suffixes(F.col("host"))))).join(by, "pattern", "left")
     active = F.filter("spans", lambda s: (s["from"] <= F.col("fetched_at").cast("timestamp")) & (F.col("fetched_at").cast("timestamp") < s["to"]))
     hits = looked.withColumn("active", F.coalesce(active, F.expr("array()").cast("array<struct<list:string,from:timestamp,to:timestamp>>")))
     some = F.size("active") > 0
-    found = hits.groupBy("page_id", "url", "fetched_at", "host").agg(
+    found = hits.groupBy("page_id", "url", "fetched_at", "host", "times").agg(
         F.sum(F.size("active")).cast("long").alias("n_active"),
         F.max_by(F.when(some, F.col("pattern")), F.when(some, F.length("pattern"))).alias("rule"),
         F.array_join(F.array_sort(F.array_distinct(F.flatten(F.collect_list(F.transform("active", lambda s: s["list"]))))), ",").alias("lists"),
     )
+    found = found.withColumn("times", F.explode(F.array_repeat(F.lit(1), F.col("times")))).drop("times")
     return found.withColumn("blocked", F.col("n_active") > 0)
 
 
@@ -89,7 +92,7 @@ def op10_temporal_lists(spark, sf_dir: str) -> DataFrame:
 
 OP10_SQL = r"""
 WITH own AS (
-  SELECT DISTINCT page_id, url, lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+?)\.?(?::[0-9]*)?(?:[/?#]|$)', 1)) AS host,
+  SELECT row_number() OVER () AS nr, page_id, url, lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+?)\.?(?::[0-9]*)?(?:[/?#]|$)', 1)) AS host,
     DATE '2024-01-01' + (('0x' || substr(md5(page_id::VARCHAR || 'fetch'), 1, 7))::BIGINT % 360)::INT AS fetched_at FROM pages
 ), looked AS (
   SELECT *, unnest(list_transform(range(1, greatest(len(string_split(host, '.')), 2)), lambda i: array_to_string(string_split(host, '.')[i:], '.'))) AS pattern FROM own WHERE host <> ''
@@ -101,9 +104,9 @@ WITH own AS (
     CASE WHEN i + 1 <= k % 5 THEN DATE '2024-01-01' + start + 30 * (i + 1)::INT ELSE DATE '9999-12-31' END AS until
   FROM names, range(0, 5, 2) t(i) WHERE k < 6 AND i <= k % 5
 ), hits AS (
-  SELECT l.page_id, l.url, l.fetched_at, l.host, l.pattern, s.list FROM looked l JOIN spans s ON l.pattern = s.pattern AND s.since <= l.fetched_at AND l.fetched_at < s.until
+  SELECT l.nr, l.pattern, s.list FROM looked l JOIN spans s ON l.pattern = s.pattern AND s.since <= l.fetched_at AND l.fetched_at < s.until
 )
 SELECT o.page_id, o.url, o.fetched_at, o.host, count(h.pattern) AS n_active, arg_max(h.pattern, length(h.pattern)) AS rule,
   coalesce(string_agg(DISTINCT h.list, ',' ORDER BY h.list), '') AS lists, count(h.pattern) > 0 AS blocked
-FROM own o LEFT JOIN hits h ON o.page_id = h.page_id AND o.url = h.url AND o.fetched_at = h.fetched_at GROUP BY 1, 2, 3, 4
+FROM own o LEFT JOIN hits h ON o.nr = h.nr GROUP BY o.nr, 1, 2, 3, 4
 """
