@@ -1,7 +1,8 @@
 """Token counts by a two-tier lookup: a broadcast table of frequent pre-tokens, then worker caches.
 
 Tier 1 is a table pre-token -> number of tokens, of at most ``TABLE_ROWS`` rows, broadcast once. It is
-filled from the documents of a bounded sample (``SAMPLE_DOCS``) and only saves time: whatever it
+filled from a bounded sample of the documents (those with the smallest hashes, ``SAMPLE_DOCS`` of them, none
+longer than ``SAMPLE_CHARS``) and only saves time: whatever it
 lacks is encoded by the worker that meets it and kept in tier 2, a cache that starts anew beyond
 ``CACHE_ROWS`` entries. No pre-token is ever shuffled.
 
@@ -26,7 +27,7 @@ from pyspark.sql import functions as F
 from .common import slices, table
 
 TABLE_ROWS = 50_000
-SAMPLE_DOCS = 2_000
+SAMPLE_DOCS, SAMPLE_CHARS = 2_000, 20_000
 CACHE_ROWS = 1_500_000
 #: Next to a space or newline, more white space (of either regular expression dialect).
 UNSURE = re.compile(r"[ \n]\s|\s[ \n]")
@@ -77,7 +78,15 @@ class Counting:
 
 def frequent(docs: DataFrame, path: str, rows: int = TABLE_ROWS, sample: int = SAMPLE_DOCS) -> dict[str, int]:
     """Tier 1: the pre-tokens met most often in ``sample`` documents, with their counts."""
-    texts = [r[0] for r in docs.where("text IS NOT NULL AND length(text) < 20000").select("text").limit(sample).toLocalIterator()]
+    # Ids and hashes alone are ranked; a share of hashes that holds some more than the sample bounds what is read again.
+    h = F.xxhash64("doc_id", F.lit("sample"))
+    own = docs.where("text IS NOT NULL").select(h.alias("h"), "text")
+    total = own.count()
+    if total > 2 * sample:
+        own = own.where(F.col("h") < F.lit(int(-(1 << 63) + (1 << 64) * 2 * sample / total)))
+    own = own.where(F.length("text") < SAMPLE_CHARS)
+    last = own.select("h").orderBy("h").limit(sample).agg(F.max("h")).first()[0]
+    texts = [r[0] for r in own.where(F.col("h") <= F.lit(last)).select("text").limit(2 * sample).toLocalIterator()] if last is not None else []
     c = Counting(path)
     seen: Counter[str] = Counter()
     for t in texts:
