@@ -23,6 +23,7 @@ Rows of a base that may repeat are made distinct first, and the results joined b
 
 from __future__ import annotations
 
+import re
 from collections.abc import Sequence
 from dataclasses import dataclass, field, replace
 from functools import reduce
@@ -49,6 +50,7 @@ class Options:
     self_base: bool = True
     transfer: bool = True
     broadcast_rows: int = 1_000_000
+    broadcast_bytes: int = 64_000_000
     strategy: str = "auto"
     empty: str = "sql"  # or "initial": sums of empty match sets are 0
 
@@ -169,6 +171,8 @@ class Plan:
     # ---- lowering
     def to_df(self) -> DataFrame:
         base = self.base
+        if (clash := _clashing(base.df.columns)) is not None:
+            return self._renamed(clash)
         if not base.unique:
             plain = Plan(replace(base, df=base.df.distinct(), unique=True, row_key=tuple(base.df.columns)), self.phases, self.options)
             made = plain.to_df() if self.phases else base.df
@@ -187,9 +191,21 @@ class Plan:
             for i in p:
                 families.setdefault(split(self.phases[i].on).family() + str(self.phases[i].strategy), []).append(i)
             for own in families.values():
-                df = self._lower(df, own, first=k == 0)
+                for some in _apart(self.phases, own):
+                    df = Plan(base, some, self.options)._lower(df, list(range(len(some))), first=k == 0)
         return df.select(*map(_own, columns))
 
+    def _renamed(self, clash: dict[str, str]) -> DataFrame:
+        """The plan over a base whose columns don't have the names that plans make up, named back at the end."""
+        base, back = self.base, {v: k for k, v in clash.items()}
+        other = replace(
+            base, df=base.df.withColumnsRenamed(clash), dims=tuple(clash.get(d, d) for d in base.dims), keys_of=None, row_key=base.row_key and tuple(clash.get(c, c) for c in base.row_key)
+        )
+        phases = tuple(
+            replace(p, on=_on_base(p.on, clash), aggs=tuple(replace(a, args=tuple(_on_base(e, clash) for e in a.args)).named(n) for a, n in zip(p.aggs, p.names(), strict=True))) for p in self.phases
+        )
+        return Plan(other, phases, self.options).to_df().withColumnsRenamed(back)
+
     def _lower(self, df: DataFrame, own: list[int], first: bool) -> DataFrame:
         phases = [self.phases[i] for i in own]
         splits = [split(p.on) for p in phases]
@@ -241,6 +257,43 @@ class Plan:
         return reduce(DataFrame.unionByName, parts)
 
 
+#: Names that plans make up for columns of their own.
+_MADE_UP = re.compile(r"__(k[0-9]+|b[0-9]+|bin|at|one|n|d_.*|s_.*)")
+
+
+def _clashing(columns: Sequence[str]) -> dict[str, str] | None:
+    """New names, free in the base, for columns that look like a plan's own; None if there are none."""
+    out = {}
+    for c in columns:
+        if c != GID and _MADE_UP.fullmatch(c):
+            name = f"_base{c}"
+            while name in columns or name in out.values():
+                name = f"_{name}"
+            out[c] = name
+    return out or None
+
+
+def _on_base(e: Expr, names: dict[str, str]) -> Expr:
+    """``e`` with the base's columns under other names."""
+    if e.kind == "B":
+        return Expr("B", names.get(e.op, e.op))
+    return Expr(e.kind, e.op, tuple(_on_base(a, names) for a in e.args))
+
+
+def _apart(phases: Sequence[Phase], own: list[int]) -> list[tuple[Phase, ...]]:
+    """The phases of a pass; those with opaque aggregates, which Spark allows beside no other, one aggregate at a time."""
+    plain, alone = [], []
+    for p in (phases[i] for i in own):
+        # Their names stay what they are beside the others.
+        named = [a.named(n) for a, n in zip(p.aggs, p.names(), strict=True)]
+        opaque = [a for a in named if a.cls == "opaque"]
+        alone += [(replace(p, aggs=(a,)),) for a in opaque] if len(named) > len(opaque) or len(own) > 1 or len(opaque) > 1 else []
+        rest = [a for a in named if a.cls != "opaque"] if alone else named
+        if rest:
+            plain.append(replace(p, aggs=tuple(rest)))
+    return [*([tuple(plain)] if plain else []), *alone]
+
+
 def _dim(name: str, side: str) -> Expr:
     return Expr(side, name)
 
@@ -372,9 +425,23 @@ def _join_back(df: DataFrame, made: DataFrame, keys: Sequence[str]) -> DataFrame
     return df.join(other, reduce(lambda x, y: x & y, match), "left").drop(*names.values()) if match else df.crossJoin(other)
 
 
+def _row_bytes(df: DataFrame) -> int:
+    """Bytes of a row without its texts, which are measured."""
+    return 8 + sum(16 for _ in df.schema.fields)
+
+
+def _limit(df: DataFrame, options: Options) -> int:
+    """How many rows of a base may be broadcast."""
+    return max(1, min(options.broadcast_rows, options.broadcast_bytes // _row_bytes(df)))
+
+
 def _small(df: DataFrame, options: Options) -> bool:
-    """Whether a base is small enough to broadcast: counted up to the limit, no further."""
-    return df.limit(options.broadcast_rows + 1).count() <= options.broadcast_rows
+    """Whether a base is small enough to broadcast: counted up to the limit, no further, and texts by their lengths."""
+    limit = _limit(df, options)
+    texts = [F.coalesce(F.octet_length(_own(f.name)), F.lit(0)) for f in df.schema.fields if f.dataType.typeName() in ("string", "binary")]
+    held = sum(texts, F.lit(0)).cast("long")
+    n, size = df.limit(limit + 1).select(held.alias("__n")).agg(F.count(F.lit(1)), F.coalesce(F.sum("__n"), F.lit(0))).first()
+    return n <= limit and size <= options.broadcast_bytes
 
 
 def _multipass(df: DataFrame, plan: Plan, own: list[int]) -> DataFrame:

@@ -35,7 +35,8 @@ class Detail:
 class Base:
     df: DataFrame
     dims: tuple[str, ...]
-    unique: bool = True
+    #: Whether ``dims`` name each row once. Never assumed: constructors that make the rows distinct say so.
+    unique: bool = False
     #: Masks of the granularities, or None where every row keeps all dimensions.
     gids: tuple[int, ...] | None = None
     #: The detail of which this is exactly the set of keys.
@@ -49,7 +50,7 @@ class Base:
         """The distinct values of attributes; ``computed`` adds attributes by expressions."""
         d = detail if isinstance(detail, Detail) else Detail(detail)
         cols = [*map(F.col, dims), *(c.alias(k) for k, c in computed.items())]
-        return Base(d.df.select(*cols).distinct(), (*dims, *computed), keys_of=None if computed else d)
+        return Base(d.df.select(*cols).distinct(), (*dims, *computed), unique=True, keys_of=None if computed else d)
 
     group_by = distinct
 
@@ -66,7 +67,7 @@ class Base:
             own = kept(dims, m)
             rows = level.select(*own).distinct() if own else level.groupBy().agg(F.count(F.lit(1)).alias("__n")).where("__n > 0")
             parts.append(rows.select(*((F.col(x) if x in own else F.lit(None).cast(kinds[x])).alias(x) for x in dims), F.lit(m).cast("long").alias(GID)))
-        return Base(reduce(DataFrame.unionByName, parts), tuple(dims), gids=masks, keys_of=d)
+        return Base(reduce(DataFrame.unionByName, parts), tuple(dims), unique=True, gids=masks, keys_of=d)
 
     grouping_sets = subcubes
 

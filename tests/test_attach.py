@@ -240,3 +240,22 @@ def test_an_unknown_strategy_is_refused(spark, sf, name):
 
     with pytest.raises(ValueError, match=name):
         workloads._tri(spark, sf, strategy=name).to_df()
+
+
+@pytest.mark.parametrize("strategy", ["auto", "probe", "indexed_probe", "join", "multipass"])
+def test_repeated_base_rows_under_every_strategy(spark, strategy):
+    """Each copy of a row has the row's own sums; null keys match nothing."""
+    base = Base(spark.createDataFrame([(1, "a"), (1, "a"), (1, "b"), (2, "a"), (None, "a"), (None, "a")], "k int, v string"), ("k",))
+    rows = spark.createDataFrame([(1, 10), (1, 20), (2, 5), (None, 7), (0, 1)], "k int, x int")
+    got = sorted(map(tuple, attach(base, rows, [A.sum_("x").named("s")], R("k") == B("k"), strategy=strategy).collect()), key=str)
+    assert got == sorted([(1, "a", 30), (1, "a", 30), (1, "b", 30), (2, "a", 5), (None, "a", None), (None, "a", None)], key=str)
+    got = sorted(map(tuple, attach(base, rows, [A.sum_("x").named("s")], R("k") < B("k"), strategy=strategy).collect()), key=str)
+    assert got == sorted([(1, "a", 1), (1, "a", 1), (1, "b", 1), (2, "a", 31), (None, "a", None), (None, "a", None)], key=str)
+
+
+def test_base_columns_named_like_a_plans_own(spark):
+    base = Base(spark.createDataFrame([(1, 2, 3)], "__k0 int, __b0 int, __d_x int"), ("__k0",))
+    rows = spark.createDataFrame([(1, 10), (1, 20), (2, 5)], "k int, x int")
+    for strategy in ("auto", "indexed_probe"):
+        out = attach(base, rows, [A.sum_("x").named("s")], R("k") == B("__k0"), strategy=strategy)
+        assert out.columns == ["__k0", "__b0", "__d_x", "s"] and [tuple(r) for r in out.collect()] == [(1, 2, 3, 30)]
