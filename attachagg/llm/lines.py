@@ -30,7 +30,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import _BYTE, _P, _P_INV, _Q, _Q_INV, buffers, keyed, mix, powers, signed, slices, stored, table
@@ -146,18 +146,17 @@ def described(own: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     return own.where("doc_id IS NOT NULL").mapInArrow(describe, "doc_id long, th long, ln int, h1 long, h2 long, bands array<long>")
 
 
-def places_of(lines: DataFrame) -> DataFrame:
-    """``lines`` with ``nth``, from 1 on among the places of a text, and ``one``, true for a single row of its first place."""
-    w = Window.partitionBy("h1", "h2").orderBy("doc_id", "ln", "th")
-    return lines.withColumn("nth", F.rank().over(w)).withColumn("one", F.row_number().over(w) == 1).withColumn("bands", F.when(F.col("one"), F.col("bands")))
+def nodes_of(lines: DataFrame) -> DataFrame:
+    """(node, h1, h2, doc_id, th, ln, bands, several): each distinct line at its first place, and whether it has others.
 
-
-def nodes_of(places: DataFrame) -> DataFrame:
-    """(node, doc_id, th, ln, bands): each distinct line at its first place."""
-    first = places.where("one").select("h1", "h2", "doc_id", "th", "ln", "bands")
-    twice = first.groupBy("h1").agg(F.count(F.lit(1)).alias("k"), F.min("h2").alias("kept")).where("k > 1").select("h1", "kept")
+    Aggregated before it is dealt, so a line that is met very often is no large group anywhere.
+    """
+    place = F.struct("doc_id", "ln", "th")
+    texts = stored(lines.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "ln", "th", "bands")).alias("at"), F.max(place).alias("last")))
+    twice = texts.groupBy("h1").agg(F.count(F.lit(1)).alias("k"), F.min("h2").alias("kept")).where("k > 1").select("h1", "kept")
     node = F.when(F.col("kept").isNull() | (F.col("kept") == F.col("h2")), F.col("h1")).otherwise(F.xxhash64("h1", "h2"))
-    return first.join(twice, "h1", "left").select(node.alias("node"), "doc_id", "th", "ln", "bands")
+    several = F.struct("at.doc_id", "at.ln", "at.th") != F.col("last")
+    return texts.join(twice, "h1", "left").select(node.alias("node"), "h1", "h2", "at.doc_id", "at.th", "at.ln", "at.bands", several.alias("several"))
 
 
 # ---------------------------------------------------------------- bands
@@ -297,8 +296,8 @@ def picked_lines(docs: DataFrame) -> DataFrame:
 def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     """(doc_id, th, ln) of every line that an earlier one of its component makes superfluous."""
     own = keyed(docs)
-    places = stored(places_of(described(own, min_chars)))
-    nodes = stored(nodes_of(places))
+    lines = stored(described(own, min_chars))
+    nodes = stored(nodes_of(lines))
     members = stored(band_members(nodes))
     pairs = stored(head_pairs(members))
     # Each node's text comes from its first line.
@@ -313,7 +312,9 @@ def repeated_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     # Gone is what repeats a text, and the first line of a text whose component another one leads.
     led = nodes.join(components(links), "node").select("component", F.struct("doc_id", "ln", "th").alias("at"))
     led = led.join(led.groupBy("component").agg(F.min("at").alias("keep")), "component").where("at > keep")
-    return places.where("nth > 1").select("doc_id", "th", "ln").distinct().unionByName(led.select("at.doc_id", "at.th", "at.ln"))
+    first = nodes.where("several").select("h1", "h2", F.struct("doc_id", "ln", "th").alias("at"))
+    again = lines.select("doc_id", "th", "ln", "h1", "h2").join(first, ["h1", "h2"]).where(F.struct("doc_id", "ln", "th") > F.col("at")).select("doc_id", "th", "ln").distinct()
+    return again.unionByName(led.select("at.doc_id", "at.th", "at.ln"))
 
 
 def without_lines(docs: DataFrame, gone: DataFrame) -> DataFrame:
