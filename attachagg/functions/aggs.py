@@ -30,6 +30,8 @@ class Agg:
     alias: str | None = None
     empty: object = None
     empty_initial: object = None
+    #: Spark runs it beside no other aggregate (Python functions).
+    alone: bool = False
 
     def named(self, alias: str) -> Agg:
         return replace(self, alias=alias)
@@ -116,8 +118,35 @@ def stddev(arg: object) -> Agg:
     return replace(v, fn="stddev", whole=F.stddev_samp, finish=lambda *s: F.sqrt(_variance(*s)))
 
 
+def _both(x: Column, y: Column, value: Column) -> Column:
+    return F.when(x.isNotNull() & y.isNotNull(), value)
+
+
+def _moments(*of: str) -> tuple:
+    """States over the rows that have both values: their number and the asked sums, as doubles."""
+    values = {"x": lambda x, y: x, "y": lambda x, y: y, "xy": lambda x, y: x * y, "xx": lambda x, y: x * x, "yy": lambda x, y: y * y}
+
+    def summed(v):
+        return lambda x, y: F.sum(_both(x, y, v(x.cast("double"), y.cast("double"))))
+
+    return ((lambda x, y: F.count(_both(x, y, F.lit(1))), _zero), *((summed(values[k]), F.sum) for k in of))
+
+
+def covar_samp(x: object, y: object) -> Agg:
+    def finish(n: Column, sx: Column, sy: Column, sxy: Column) -> Column:
+        return F.when(n > 1, (sxy - sx * sy / n) / (n - 1))
+
+    return Agg("covar_samp", (_arg(x), _arg(y)), "algebraic", F.covar_samp, _moments("x", "y", "xy"), finish)
+
+
 def corr(x: object, y: object) -> Agg:
-    return Agg("corr", (_arg(x), _arg(y)), "holistic", F.corr)
+    def finish(n: Column, sx: Column, sy: Column, sxy: Column, sxx: Column, syy: Column) -> Column:
+        spread = F.sqrt(F.greatest(n * sxx - sx * sx, F.lit(0.0))) * F.sqrt(F.greatest(n * syy - sy * sy, F.lit(0.0)))
+        return F.when(spread > 0, (n * sxy - sx * sy) / spread)
+
+    # Spark's own corr fails on a group without spread; here it has none.
+    states = _moments("x", "y", "xy", "xx", "yy")
+    return Agg("corr", (_arg(x), _arg(y)), "algebraic", lambda x, y: finish(*(make(x, y) for make, _ in states)), states, finish)
 
 
 def max_by(arg: object, by: object) -> Agg:
@@ -162,6 +191,16 @@ def collect(arg: object) -> Agg:
     return _holistic("collect", arg, lambda x: F.sort_array(F.collect_list(x)))
 
 
+def listagg(arg: object, separator: str = ",") -> Agg:
+    """The values as one text, in ascending order of the values."""
+    return _holistic("listagg", arg, lambda x: F.when(F.count(x) > 0, F.array_join(F.transform(F.sort_array(F.collect_list(x)), lambda v: v.cast("string")), separator)))
+
+
+def any_value(arg: object) -> Agg:
+    """Some value of the match set, NULL only where there is no other."""
+    return _distributive("any_value", arg, lambda x: F.any_value(x, True), lambda x: F.any_value(x, True))
+
+
 def approx_median(arg: object, k: int = 200) -> Agg:
     """The median of a mergeable quantile sketch; larger k, smaller rank error."""
 
@@ -187,20 +226,47 @@ def approx_distinct(arg: object, lg: int = 12) -> Agg:
 
 
 def udaf(arg: object, init: object, update: Callable, finish: Callable, kind: str = "double", merge: Callable | None = None) -> Agg:
-    """A user's aggregate by callbacks: start, add a value, report. Opaque: never rolled up.
+    """A user's aggregate by callbacks: start, add a value, report.
 
-    ``update`` may raise StopIteration to report early.
+    ``update`` may raise StopIteration to report early. Without ``merge`` (of two states) it is opaque and never
+    rolled up; with it, coarser levels are made from finer states, which travel pickled.
     """
+    import pickle
+
     import pandas as pd
 
-    def fold(values: pd.Series) -> object:
+    def run(values: pd.Series) -> object:
         state = init() if callable(init) else init
         try:
             for v in values.dropna():
                 state = update(state, v)
         except StopIteration as e:
             state = e.value
-        return finish(state)
+        return state
+
+    def fold(values: pd.Series) -> object:
+        return finish(run(values))
 
     fold.__annotations__ = {"values": pd.Series, "return": float}
-    return Agg("udaf", (_arg(arg),), "opaque", F.pandas_udf(fold, kind))
+    whole = F.pandas_udf(fold, kind)
+    if merge is None:
+        return Agg("udaf", (_arg(arg),), "opaque", whole, alone=True)
+
+    def start(values: pd.Series) -> object:
+        return pickle.dumps(run(values))
+
+    def join(states: pd.Series) -> object:
+        held = [pickle.loads(s) for s in states.dropna()]
+        if not held:
+            return None
+        out = held[0]
+        for s in held[1:]:
+            out = merge(out, s)
+        return pickle.dumps(out)
+
+    def report(states: pd.Series) -> pd.Series:
+        return states.map(lambda s: None if s is None else finish(pickle.loads(s)))
+
+    start.__annotations__, join.__annotations__ = {"values": pd.Series, "return": bytes}, {"states": pd.Series, "return": bytes}
+    report.__annotations__ = {"states": pd.Series, "return": pd.Series}
+    return Agg("udaf", (_arg(arg),), "algebraic", whole, ((F.pandas_udf(start, "binary"), F.pandas_udf(join, "binary")),), F.pandas_udf(report, kind), alone=True)

@@ -17,6 +17,12 @@ phases; nothing runs until ``to_df``. Lowering a plan:
    probe          no equality: nested-loop join with the broadcast base
    range          a range on one detail column: bins make it an equality
    multipass      the base in pieces, one pass each
+   sorted         hash, with groups made from sorted streams
+   parallel       both sides dealt to ``parts`` workers by the equalities: each detail row goes to one of them
+
+   Phases of one pass whose equalities differ only in constant offsets share one grouping: each group is
+   emitted once per role, for the base row it serves. A phase that compares the detail with its own groups'
+   aggregates rides along each row by a window instead of a join.
 
 Rows of a base that may repeat are made distinct first, and the results joined back to every copy.
 """
@@ -39,7 +45,7 @@ from .base import GID, Base, Detail, kept
 D = "__d_"
 
 
-STRATEGIES = ("auto", "hash", "probe", "indexed_probe", "join", "range", "multipass")
+STRATEGIES = ("auto", "hash", "probe", "indexed_probe", "join", "range", "multipass", "sorted", "parallel")
 
 
 @dataclass(frozen=True)
@@ -52,6 +58,17 @@ class Options:
     broadcast_rows: int = 1_000_000
     broadcast_bytes: int = 64_000_000
     strategy: str = "auto"
+    #: One grouping for phases that differ in offsets only, and windows for phases over their own groups.
+    shift: bool = True
+    window: bool = True
+    #: Base columns by whose equalities a probe is indexed; the other equalities are tested on what it finds.
+    index_on: tuple[str, ...] | None = None
+    #: Detail rows without a base row are dropped before they are aggregated.
+    semi_reduce: bool = False
+    #: Pieces of both sides in the parallel strategy.
+    parts: int = 8
+    #: Pieces of the base in the multipass strategy; None: as many as ``broadcast_rows`` asks for.
+    pieces: int | None = None
     empty: str = "sql"  # or "initial": sums of empty match sets are 0
 
 
@@ -138,6 +155,20 @@ class Plan:
     def with_options(self, **changes: object) -> Plan:
         return Plan(self.base, self.phases, replace(self.options, **changes))
 
+    # ---- asking for less than all of it
+    def where(self, condition: Expr) -> Answer:
+        """The rows for which a condition on the base's and the phases' columns (``B``) holds."""
+        return Answer(self).where(condition)
+
+    def select(self, *columns: str) -> Answer:
+        return Answer(self).select(*columns)
+
+    def order_by(self, *columns: Column | str) -> Answer:
+        return Answer(self).order_by(*columns)
+
+    def limit(self, n: int) -> Answer:
+        return Answer(self).limit(n)
+
     def as_detail(self, name: str) -> Detail:
         return Detail(self.to_df(), name)
 
@@ -185,8 +216,13 @@ class Plan:
             for p in self.passes():
                 df = self._by_level(df, p)
             return df.select(*map(_own, columns))
+        if self.options.window and (made := self._windowed()) is not None:
+            return made.select(*map(_own, columns))
         df = base.df
         for k, p in enumerate(self.passes()):
+            if self.options.shift and (role := self._shifted(df, p, first=k == 0)) is not None:
+                df = role
+                continue
             families: dict[str, list[int]] = {}
             for i in p:
                 families.setdefault(split(self.phases[i].on).family() + str(self.phases[i].strategy), []).append(i)
@@ -216,8 +252,91 @@ class Plan:
             return _joined(df, self.base, phases, splits, strategy, self.options)
         return _hashed(df, self.base, phases, splits, self.options, first and len(df.columns) == len(self.base.df.columns))
 
+    def _windowed(self) -> DataFrame | None:
+        """Two dependent passes over the detail's own groups in one exchange, where they are just that."""
+        base, order = self.base, self.passes()
+        if not self.options.self_base or base.keys_of is None or len(order) != 2 or any(p.detail is not base.keys_of or p.strategy not in (None, "auto", "hash") for p in self.phases):
+            return None
+        splits = [split(p.on) for p in self.phases]
+        own = [(b.op, r.op) for b, r, _ in splits[0].equal if b.kind == "B" and r.kind == "R"]
+        if sorted(own) != sorted((d, d) for d in base.dims) or any(s.family() != splits[0].family() or s.base for s in splits):
+            return None
+        if self.options.strategy != "auto" or any(a.cls not in ("distributive", "algebraic") or a.alone or a.fn in ("max_by", "min_by") for p in self.phases for a in p.aggs):
+            return None
+        if any(splits[i].rest for i in order[0]) or any(c.kind in ("raw", "apply") for s in splits for c in s.rest):
+            return None
+        before = {n: (a, splits[i].detail) for i in order[0] for a, n in zip(self.phases[i].aggs, self.phases[i].names(), strict=True)}
+        if {n for i in order[1] for n in self.phases[i].reads()} - {*base.dims, *before} or {*before} & {*base.keys_of.df.columns}:
+            return None
+        same = [d for (b, r, safe) in splits[0].equal for d in (r.op,) if not safe]
+        keyed = [~_dim(d, "R").is_null() for d in same]
+        first = {n: (a, all_of([*keyed, *c])) for n, (a, c) in before.items()}
+        then = {n: (a, all_of([*keyed, *splits[i].detail, *(_as_detail(c) for c in splits[i].rest)])) for i in order[1] for a, n in zip(self.phases[i].aggs, self.phases[i].names(), strict=True)}
+        needed = {d for d in base.dims} | {c for p in self.phases for s, c in set().union(p.on.refs(), *(a.refs() for a in p.aggs)) if s == "R"}
+        out = _ride_along(base.keys_of.df.select(*(_own(c) for c in base.keys_of.df.columns if c in needed)), base.dims, first, then)
+        return _finish(out, self.phases, [Split() for _ in self.phases], self.options)
+
+    def _shifted(self, df: DataFrame, own: list[int], first: bool) -> DataFrame | None:
+        """One grouping for the phases of a pass whose equalities differ in constant offsets; each group is
+        emitted once per role, under the key of the base row it serves."""
+        phases = [self.phases[i] for i in own]
+        splits = [split(p.on) for p in phases]
+        if len(phases) < 2 or len({s.family() for s in splits}) < 2 or any(s.rest or not s.equal for s in splits) or any(not a.mergeable or a.alone for p in phases for a in p.aggs):
+            return None
+        if any(self._strategy([i], s) not in ("auto", "hash") or self.phases[i].strategy for i, s in zip(own, splits, strict=True)):
+            return None
+        keys = sorted({r.key() for _, r, _ in splits[0].equal})
+        made = []
+        for s in splits:
+            by = {r.key(): (r, offset(b), safe) for b, r, safe in s.equal}
+            if sorted(by) != keys or len(by) != len(s.equal) or any(o is None or safe for _, o, safe in by.values()):
+                return None
+            made.append([by[k] for k in keys])
+        targets = [[o[0] for _, o, _ in m] for m in made]
+        if any(t != targets[0] for t in targets) or len(set(targets[0])) != len(targets[0]):
+            return None
+        from .cube import finest
+
+        detail = phases[0].detail
+        rows = detail.df
+        if (condition := _filter(phases, splits, self.options)) is not None:
+            rows = rows.where(condition)
+        aggs, names = [a for p in phases for a in p.aggs], [n for p in phases for n in p.names()]
+        inside = [all_of(s.detail).col(_own, _own) if s.detail else None for p, s in zip(phases, splits, strict=True) for _ in p.aggs]
+        held = rows.withColumns({f"__k{i}": r.col(_own, _own) for i, (r, _, _) in enumerate(made[0])})
+        level = finest(held, [f"__k{i}" for i in range(len(keys))], aggs, names, inside)
+        # Equal offsets share a role; a base of the detail's own keys has one too, and is not scanned again.
+        shifts = [tuple(o[1] for _, o, _ in m) for m in made]
+        nil = (0,) * len(keys)
+        bare = [r.op for r, _, _ in made[0] if r.kind == "R"]
+        is_self = self.options.self_base and first and condition is None and self.base.keys_of is detail and bare == targets[0] and sorted(bare) == sorted(self.base.dims)
+        roles = list(dict.fromkeys([*([nil] if is_self else []), *shifts]))
+        emitted = F.explode(F.array(*(F.struct(F.lit(i).alias("role"), *((_own(f"__k{k}") - F.lit(c) if c else _own(f"__k{k}")).alias(f"t{k}") for k, c in enumerate(role))) for i, role in enumerate(roles))))
+        spread = level.withColumn("__at", emitted)
+        served = [F.col("__at")[f"t{k}"].alias(f"__k{k}") for k in range(len(keys))]
+        merged, at = [], 0
+        for p, shift in zip(phases, shifts, strict=True):
+            for a in p.aggs:
+                mine = F.col("__at")["role"] == roles.index(shift)
+                merged += [merge(F.when(mine, _own(f"__s_{names[at]}_{i}"))).alias(f"__s_{names[at]}_{i}") for i, (_, merge) in enumerate(a.states)]
+                at += 1
+        groups = spread.groupBy(*served).agg(*merged, F.max(F.col("__at")["role"] == 0).alias("__one"))
+        groups = groups.where("__one") if is_self else groups
+        values = [a.finish(*(_own(f"__s_{n}_{i}") for i in range(len(a.states)))).alias(n) for a, n in zip(aggs, names, strict=True)]
+        groups = groups.select(*(_own(f"__k{k}") for k in range(len(keys))), *values)
+        if is_self:
+            known = [~_dim(t, "B").is_null() for t in targets[0]]
+            named = groups.withColumnsRenamed({f"__k{k}": t for k, t in enumerate(targets[0])})
+            return _finish(named, phases, [replace(s, base=[*s.base, *known]) for s in splits], self.options)
+        match = [_own(t) == _own(f"__k{k}") for k, t in enumerate(targets[0])]
+        out = df.join(groups, reduce(lambda x, y: x & y, match), "left").drop(*(f"__k{k}" for k in range(len(keys))))
+        return _finish(out, phases, splits, self.options)
+
     def _levels_suffice(self, own: list[int]) -> bool:
         """Whether a pass asks only for mergeable aggregates of the cells that the base's dimensions name."""
+        asked = [a for i in own for a in self.phases[i].aggs]
+        if len(asked) > 1 and any(a.alone for a in asked):
+            return False
         lifted = sorted(f"{_dim(d, 'B').key()}={_dim(d, 'R').key()}" for d in self.base.dims)
         for p in (self.phases[i] for i in own):
             s = split(p.on)
@@ -257,6 +376,63 @@ class Plan:
         return reduce(DataFrame.unionByName, parts)
 
 
+@dataclass(frozen=True, eq=False)
+class Answer:
+    """A plan with selections, chosen columns, an order and a limit on top.
+
+    An attach changes no base row, so conditions on the base alone go below it (``push_base_filter``), and phases
+    whose columns nobody reads are left out (``drop_dead_phases``).
+    """
+
+    plan: Plan
+    conditions: tuple[Expr, ...] = ()
+    columns: tuple[str, ...] | None = None
+    order: tuple[Column | str, ...] = ()
+    rows: int | None = None
+
+    def where(self, condition: Expr) -> Answer:
+        if self.rows is not None:
+            raise ValueError("a condition after a limit would choose among the limited rows")
+        return replace(self, conditions=(*self.conditions, *conjuncts(condition)))
+
+    def select(self, *columns: str) -> Answer:
+        return replace(self, columns=columns)
+
+    def order_by(self, *columns: Column | str) -> Answer:
+        return replace(self, order=columns)
+
+    def limit(self, n: int) -> Answer:
+        return replace(self, rows=n)
+
+    def push_base_filter(self) -> Answer:
+        own = {*self.plan.base.df.columns}
+        low = [c for c in self.conditions if c.kind not in ("raw", "apply") and {n for _, n in c.refs()} <= own]
+        if not low:
+            return self
+        base = self.plan.base.where(all_of(low).col(_own, _own))
+        return replace(self, plan=Plan(base, self.plan.phases, self.plan.options), conditions=tuple(c for c in self.conditions if not any(c is x for x in low)))
+
+    def drop_dead_phases(self) -> Answer:
+        """Phases that neither the answer nor a live later phase reads. An order by an expression keeps all."""
+        if self.columns is None or any(not isinstance(o, str) for o in self.order):
+            return self
+        read = {*self.columns, *self.order, *(n for c in self.conditions for _, n in c.refs())}
+        live: list[Phase] = []
+        for p in reversed(self.plan.phases):
+            if read & {*p.names()}:
+                live.insert(0, p)
+                read |= p.reads()
+        return replace(self, plan=Plan(self.plan.base, live, self.plan.options))
+
+    def to_df(self) -> DataFrame:
+        a = self.push_base_filter().drop_dead_phases()
+        df = a.plan.to_df()
+        df = df.where(all_of([*a.conditions]).col(_own, _own)) if a.conditions else df
+        df = df.orderBy(*a.order) if a.order else df
+        df = df.limit(a.rows) if a.rows is not None else df
+        return df.select(*map(_own, a.columns)) if a.columns is not None else df
+
+
 #: Names that plans make up for columns of their own.
 _MADE_UP = re.compile(r"__(k[0-9]+|b[0-9]+|bin|at|one|n|d_.*|s_.*)")
 
@@ -286,9 +462,9 @@ def _apart(phases: Sequence[Phase], own: list[int]) -> list[tuple[Phase, ...]]:
     for p in (phases[i] for i in own):
         # Their names stay what they are beside the others.
         named = [a.named(n) for a, n in zip(p.aggs, p.names(), strict=True)]
-        opaque = [a for a in named if a.cls == "opaque"]
+        opaque = [a for a in named if a.alone]
         alone += [(replace(p, aggs=(a,)),) for a in opaque] if len(named) > len(opaque) or len(own) > 1 or len(opaque) > 1 else []
-        rest = [a for a in named if a.cls != "opaque"] if alone else named
+        rest = [a for a in named if not a.alone] if alone else named
         if rest:
             plain.append(replace(p, aggs=tuple(rest)))
     return [*([tuple(plain)] if plain else []), *alone]
@@ -298,6 +474,27 @@ def _dim(name: str, side: str) -> Expr:
     return Expr(side, name)
 
 
+def _as_detail(e: Expr) -> Expr:
+    """``e`` where the base's columns ride along the detail's rows."""
+    return e.replace(lambda x: Expr("R", x.op) if x.kind == "B" else None)
+
+
+def offset(b: Expr) -> tuple[str, int] | None:
+    """(column, c) of a base side that is its column plus a whole constant."""
+    c = 0
+    while b.kind == "bin" and b.op in "+-" and b.args[1].kind == "lit" and isinstance(b.args[1].op, int):
+        c += b.args[1].op if b.op == "+" else -b.args[1].op
+        b = b.args[0]
+    return (b.op, c) if b.kind == "B" else None
+
+
+def in_order(rows: DataFrame, keys: Sequence[Column], aggs: Sequence[Column]) -> DataFrame:
+    """Groups made from sorted streams, before the exchange and after it. Spark sorts only for states of
+    changing size, so a text goes along; rows that come sorted by the keys are not sorted again."""
+    groups = rows.groupBy(*keys).agg(*aggs, F.max(F.lit("")).alias("__s_order"))
+    return groups.where(_own("__s_order").isNotNull()).drop("__s_order")
+
+
 def _at_level(on: Expr, dims: tuple[str, ...], keep: tuple[str, ...]) -> Expr:
     """A predicate at one granularity: equalities with a rolled-up dimension hold for every row."""
     gone = set(dims) - set(keep)
@@ -358,10 +555,20 @@ def _hashed(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Spl
     aggs = [a.whole(*a.of(_own, _own, _inside(s.detail, _own, _own))).alias(n) for p, s in zip(phases, splits, strict=True) for a, n in zip(p.aggs, p.names(), strict=True)]
     if not aggs:
         return df
-    groups = rows.groupBy(*keys).agg(*aggs)
+    strategy = phases[0].strategy or options.strategy
+    if strategy == "parallel" and equal:
+        rows = rows.repartition(options.parts, *(r.col(_own, _own) for _, r, _ in equal))
+        df = df if is_self else df.repartition(options.parts, *(b.col(_own, _own) for b, _, _ in equal))
+    if options.semi_reduce and equal and not is_self:
+        named = [b.col(_own, _own).alias(f"__b{i}") for i, (b, _, _) in enumerate(equal)]
+        hits = [r.col(_own, _own).eqNullSafe(_own(f"__b{i}")) if safe else r.col(_own, _own) == _own(f"__b{i}") for i, (_, r, safe) in enumerate(equal)]
+        rows = rows.join(df.select(*named).distinct(), reduce(lambda x, y: x & y, hits), "left_semi")
+    groups = in_order(rows, keys, aggs) if strategy == "sorted" and keys else rows.groupBy(*keys).agg(*aggs)
     if is_self:
         named = groups.withColumnsRenamed({f"__k{i}": b.op for i, (b, _, _) in enumerate(equal)})
-        return _finish(named, phases, splits, options)
+        # A NULL key has its group, but by plain equality no matches.
+        known = [~b.is_null() for b, _, safe in equal if not safe]
+        return _finish(named, phases, [replace(s, base=[*s.base, *known]) for s in splits], options)
     if not equal:
         return _finish(df.crossJoin(F.broadcast(groups)), phases, splits, options)  # one row
     match = [b.col(_own, _own).eqNullSafe(_own(f"__k{i}")) if safe else b.col(_own, _own) == _own(f"__k{i}") for i, (b, _, safe) in enumerate(equal)]
@@ -387,10 +594,14 @@ def _joined(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Spl
     reads = {n for p in phases for n in p.reads()} | {n for p in phases for e in (p.bins or ())[:2] for _, n in e.refs()}
     side = df.select(*dict.fromkeys([*keys, *(c for c in df.columns if c in reads)]))
     equal = splits[0].equal if strategy != "probe" else []
+    beside = [] if options.index_on is None else [e for e in equal if not {n for _, n in e[0].refs()} <= set(options.index_on)]
+    equal = [e for e in equal if not any(e is x for x in beside)]
     on = [b.col(_own, _prefixed).eqNullSafe(r.col(_own, _prefixed)) if safe else b.col(_own, _prefixed) == r.col(_own, _prefixed) for b, r, safe in equal]
     inside = []
     for s in splits:
         parts = [*s.rest, *s.base, *(s.detail if len(splits) > 1 or not options.pushdown else [])]
+        # As ranges, so that Spark doesn't index by them after all.
+        parts += [((b >= r) & (b <= r)) | (b.is_null() & r.is_null()) if safe else (b >= r) & (b <= r) for b, r, safe in beside]
         if strategy == "probe":
             parts += [b.same(r) if safe else b == r for b, r, safe in s.equal]
         inside.append(all_of(parts))
@@ -445,8 +656,8 @@ def _small(df: DataFrame, options: Options) -> bool:
 
 
 def _multipass(df: DataFrame, plan: Plan, own: list[int]) -> DataFrame:
-    """The base in pieces of at most ``broadcast_rows`` rows, each with a pass of its own."""
-    m = max(1, -(-df.count() // plan.options.broadcast_rows))
+    """The base in ``pieces``, or in pieces of at most ``broadcast_rows`` rows, each with a pass of its own."""
+    m = plan.options.pieces or max(1, -(-df.count() // plan.options.broadcast_rows))
     part = F.pmod(F.xxhash64(*map(_own, plan.base.dims)), F.lit(m))
     phases = [replace(plan.phases[i], strategy=None) for i in own]
     parts = [Plan(replace(plan.base, df=df.where(part == k), keys_of=None), phases, replace(plan.options, strategy="indexed_probe")).to_df() for k in range(m)]
@@ -494,19 +705,28 @@ def reference_attach(base: Base, detail: Detail | DataFrame, aggs: Sequence[Agg]
 
 
 def attach_ranges(base: Base, detail: Detail, phases: Sequence[tuple[str, Sequence[Agg], Expr]], column: str, ranges: Sequence[tuple[object, object]], options: Options | None = None, transfer: bool = True) -> DataFrame:
-    """The base in ranges [lo, hi] of a column; where the predicates equate it, each pass reads its range of the detail only."""
+    """The base in ranges [lo, hi] of a column, a series of passes for each. Where a predicate equates the column,
+    or the column and an offset, with an expression of the detail, the pass reads that range of the expression only."""
     parts = []
     for lo, hi in ranges:
         rows = base.df.where(F.col(column).between(lo, hi))
-        safe = transfer and all(any(b.kind == "B" and b.op == column and r.kind == "R" and r.op == column for b, r, _ in split(on).equal) for _, _, on in phases)
-        own = replace(detail, df=detail.df.where(F.col(column).between(lo, hi))) if safe else detail
         plan = Plan(replace(base, df=rows, keys_of=None), options=options)
         for name, aggs, on in phases:
-            plan = plan.attach(own, aggs, on, name=name)
+            plan = plan.attach(detail, aggs, on & all_of(transferred(on, column, lo, hi)) if transfer else on, name=name)
         parts.append(plan.to_df())
     return reduce(DataFrame.unionByName, parts)
 
 
+def transferred(on: Expr, column: str, lo: object, hi: object) -> list[Expr]:
+    """What a range of a base column says about the detail rows that ``on`` lets match."""
+    out = []
+    for b, r, _ in split(on).equal:
+        if (at := offset(b)) and at[0] == column:
+            first, last = (v + at[1] if at[1] else v for v in (lo, hi))
+            out += [r >= first, r <= last]
+    return out
+
+
 def attach_at_sites(base: Base, sites: dict[str, tuple[DataFrame, Sequence[Agg], Expr]]) -> DataFrame:
     """Each site aggregates its own piece for the base sent there; the few results are joined on the base's keys."""
     out = base.df
@@ -527,8 +747,24 @@ def window_attach(detail: Detail | DataFrame, dims: Sequence[str], first: dict[s
     return held.groupBy(*dims).agg(*aggs)
 
 
+def _ride_along(rows: DataFrame, dims: Sequence[str], first: dict[str, tuple[Agg, Expr]], then: dict[str, tuple[Agg, Expr]]) -> DataFrame:
+    """Two dependent phases over a detail's own groups, whose rows Spark sorts by the group once."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy(*map(_own, dims))
+
+    def over(a: Agg, on: Expr) -> Column:
+        values = a.of(_own, _own, None if on.kind == "lit" else on.col(_own, _own))
+        return a.finish(*(make(*values).over(w) for make, _ in a.states)) if a.fn in ("avg", "corr") else a.whole(*values).over(w)
+
+    held = rows.withColumns({n: over(a, on) for n, (a, on) in first.items()})
+    aggs = [F.first(_own(n)).alias(n) for n in first]
+    aggs += [a.whole(*a.of(_own, _own, None if on.kind == "lit" else on.col(_own, _own))).alias(n) for n, (a, on) in then.items()]
+    return held.groupBy(*map(_own, dims)).agg(*aggs)
+
+
 def kept_dims(base: Base, m: int) -> tuple[str, ...]:
     return kept(base.dims, m)
 
 
-__all__ = ["GID", "Options", "Phase", "Plan", "attach", "attach_at_sites", "attach_many", "attach_ranges", "reference_attach", "split", "variables", "window_attach"]
+__all__ = ["GID", "Answer", "Options", "Phase", "Plan", "attach", "attach_at_sites", "attach_many", "attach_ranges", "reference_attach", "split", "variables", "window_attach"]

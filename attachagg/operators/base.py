@@ -106,6 +106,18 @@ class Base:
         df = reduce(DataFrame.crossJoin, parts)
         return Base(df, tuple(df.columns), unique=False)
 
+    @staticmethod
+    def inferred(df: DataFrame, *dims: str) -> Base:
+        """Unique where Spark's own plan shows that the rows differ in ``dims`` (a grouping or a distinct on them)."""
+        keys = df._jdf.queryExecution().optimizedPlan().distinctKeys().iterator()
+        found = []
+        while keys.hasNext():
+            one, names = keys.next().iterator(), set()
+            while one.hasNext():
+                names.add(one.next().name())
+            found.append(names)
+        return Base(df, dims, unique=any(k <= set(dims) for k in found))
+
     # ---- changes
     def where(self, predicate: str | Column) -> Base:
         return replace(self, df=self.df.where(predicate), keys_of=None)
@@ -115,6 +127,10 @@ class Base:
         bit = 1 << (len(self.dims) - 1 - self.dims.index(dim))
         return self.where((F.col(GID).bitwiseAND(bit) != 0) == rolled_up)
 
+    def slices(self, dim: str) -> dict[str, Base]:
+        """The two parts of a cube by whether a dimension is rolled up; their union is the cube."""
+        return {"all": self.slice(dim), "values": self.slice(dim, rolled_up=False)}
+
     def pieces(self) -> list[tuple[int, tuple[str, ...], DataFrame]]:
         """(mask, kept dimensions, rows) of each granularity."""
         if self.gids is None:

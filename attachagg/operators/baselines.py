@@ -8,7 +8,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.aggs import Agg
-from .base import GID, mask
+from ..functions.expr import Expr
+from .attach import in_order, variables
+from .base import GID, Base, Detail, mask
 from .cube import _own, cube_builtin, subsets
 
 
@@ -57,8 +59,14 @@ def baseline_groupby_hash(detail: DataFrame, dims: Sequence[str], aggs: Sequence
 
 
 def baseline_groupby_sort(detail: DataFrame, dims: Sequence[str], aggs: Sequence[Agg]) -> DataFrame:
-    """The same over rows that arrive sorted by the keys."""
-    return baseline_groupby_hash(detail.repartition(*map(_own, dims)).sortWithinPartitions(*map(_own, dims)), dims, aggs)
+    """The same from sorted streams."""
+    return in_order(detail, [*map(_own, dims)], [a.whole(*a.of(_own, _own, None)).alias(a.name("")) for a in aggs])
+
+
+def baseline_grouping_variables(detail: DataFrame, dims: Sequence[str], **named: tuple[Sequence[Agg], Expr]) -> DataFrame:
+    """Named groups of rows as a language has them that knows group-by bases only: no other base can be given."""
+    d = Detail(detail)
+    return variables(Base.group_by(d, *dims), d, **named).to_df()
 
 
 def baseline_sql_neighbour_months(sales: DataFrame, key: str, year: int) -> DataFrame:

@@ -206,9 +206,13 @@ def cube_builtin(detail: DataFrame, dims: Sequence[str], aggs: Sequence[Agg]) ->
 def cube_expand(detail: DataFrame, dims: Sequence[str], aggs: Sequence[Agg]) -> DataFrame:
     _check(aggs)
     names = _names(aggs)
-    top = finest(detail, dims, aggs, names)
+    return _expanded(finest(detail, dims, aggs, names), dims, aggs, names, subsets(dims))
+
+
+def _expanded(top: DataFrame, dims: Sequence[str], aggs: Sequence[Agg], names: Sequence[str], sets: Sets) -> DataFrame:
+    """All wanted levels in one exchange: the finest level's few rows are expanded and merged."""
     merged = [merge(_own(f"__s_{n}_{i}")).alias(f"__s_{n}_{i}") for a, n in zip(aggs, names, strict=True) for i, (_, merge) in enumerate(a.states)]
-    all_ = top.cube(*map(_own, dims)).agg(F.grouping_id().cast("long").alias(GID), *merged)
+    all_ = top.groupingSets([[_own(d) for d in s] for s in sets], *map(_own, dims)).agg(F.grouping_id().cast("long").alias(GID), *merged)
     return all_.select(*map(_own, dims), GID, *(a.finish(*(_own(f"__s_{n}_{i}") for i in range(len(a.states)))).alias(n) for a, n in zip(aggs, names, strict=True)))
 
 
@@ -265,12 +269,13 @@ def cube_paths(detail: DataFrame, dims: Sequence[str], aggs: Sequence[Agg], rows
 
 
 def cube_divide(detail: DataFrame, dims: Sequence[str], aggs: Sequence[Agg], pick: str | None = None, rows: dict[tuple[str, ...], int] | None = None) -> DataFrame:
-    """The detail dealt once by one dimension (the one with most values); the levels that keep it need no
-    further exchange, the others are rolled up from them."""
+    """The finest level dealt once by one dimension (``pick``, else the one with most values by ``rows``, else the
+    first); the levels that keep it need no further exchange, the others are rolled up from them. Raw rows are
+    aggregated before they are dealt, so a frequent value moves its cells, not its rows."""
     _check(aggs)
     names, kinds = _names(aggs), _kinds(detail)
     by = pick or (max(dims, key=lambda d: (rows or guessed_rows(dims))[(d,)]))
-    top = finest(detail.repartition(_own(by)), dims, aggs, names)
+    top = finest(detail, dims, aggs, names).repartition(_own(by))
     with_it = [s for s in subsets(dims) if by in s]
     levels = {tuple(dims): top}
     for s in with_it[1:]:
@@ -297,7 +302,10 @@ def levels_from_finest(base: Base, phases, splits, options) -> DataFrame:
     sets = [kept(base.dims, m) for m in base.gids]
     order = smallest_parents(base.dims, guessed_rows(base.dims), sets)
     top = finest(detail.df, order[0][0], aggs, names, inside)
-    out = _from_tree(top, order, base.dims, aggs, names, _kinds(detail.df), sets)
+    if order[0][0] == tuple(base.dims) and len(sets) > 1:
+        out = _expanded(top, base.dims, aggs, names, sets)
+    else:
+        out = _from_tree(top, order, base.dims, aggs, names, _kinds(detail.df), sets)
     empty = {n: F.coalesce(_own(n), F.lit(v)) for a, n in zip(aggs, names, strict=True) if (v := a.empty_initial if options.empty == "initial" else a.empty) is not None}
     return out.withColumns(empty)
 

@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import re
 from collections.abc import Sequence
+from functools import reduce
 
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from ..functions.expr import Expr
-from ..operators.attach import D, Plan, _own, _prefixed
+from ..functions.expr import Expr, all_of, any_of
+from ..operators.attach import D, Plan, _own, _prefixed, transferred
 from ..operators.base import Base, Detail
 from .schedule import longest_chain
 
@@ -63,6 +64,23 @@ def replication_factor(pieces: Sequence[tuple[object, object]], values: Sequence
     return sum(sum(lo <= v <= hi for lo, hi in pieces) for v in values) / len(values)
 
 
+def copies(detail: Detail, phases: Sequence[Expr], column: str, ranges: Sequence[tuple[object, object]]) -> DataFrame:
+    """Measured: the detail's rows, and how often they are read by passes over ranges of the base, without and with
+    the ranges transferred to the detail."""
+    reads = []
+    for lo, hi in ranges:
+        wanted = any_of([all_of(transferred(on, column, lo, hi)) for on in phases])
+        reads.append(F.coalesce(F.count_if(wanted.col(_own, _own)), F.lit(0)))
+    n = F.count(F.lit(1))
+    return detail.df.agg(n.alias("detail_rows"), (n * len(ranges)).alias("copies_full"), reduce(lambda a, b: a + b, reads).alias("copies_transferred"))
+
+
+def measured_probes(base: Base, detail: Detail, on: Expr) -> DataFrame:
+    """Measured: predicate tests of scan-and-probe with all base rows, and with an index that yields the matching ones."""
+    s = hit_set_stats(base, detail, on)
+    return s.select("detail_rows", "base_rows", (F.col("detail_rows") * F.col("base_rows")).alias("tests_full"), F.col("hits").alias("tests_indexed"), "largest")
+
+
 def schedule_stats(plan: Plan) -> dict[str, int]:
     from .schedule import dependencies
 

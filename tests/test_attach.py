@@ -234,7 +234,7 @@ def test_user_aggregate_may_report_early(bags):
     assert got.where("u IS NOT NULL").count() == got.count()
 
 
-@pytest.mark.parametrize("name", ["sorted", "parallel", "hsah"])
+@pytest.mark.parametrize("name", ["sort", "hsah"])
 def test_an_unknown_strategy_is_refused(spark, sf, name):
     from attachagg import workloads
 
