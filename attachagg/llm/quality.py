@@ -1,10 +1,12 @@
 """Quality rules by distribution divergence.
 
 Each document's character classes and common words are counted, and both histograms are compared
-with those of its language by the Jensen-Shannon distance (base 2, 0 to 1). The references are the
-summed counts of all documents of that language which pass the base rules; the ``MAX_LANGS`` most
-frequent languages have their own, documents of any other language are held against all others'
-sum. A histogram of few words says little, so words are compared from ``MIN_WORDS`` words on and
+with those of its language by the Jensen-Shannon distance (base 2, 0 to 1). A language's common words
+are the ``TOP_WORDS`` most frequent of all its documents (by a 64-bit hash; ties by the hash); all
+further words are one bin. The references are the summed counts of all documents of that language which
+pass the base rules, those that are judged included, and no outliers are removed; the ``MAX_LANGS``
+most frequent languages have words and sums of their own, documents of any other language share one
+list and one sum. A histogram of few words says little, so words are compared from ``MIN_WORDS`` words on and
 classes from ``MIN_CHARS`` characters on; below, the base rules decide alone.
 
 Defined cases: a null text has no words and fails the base rules; a null language counts as one
@@ -17,7 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import _BYTE, _LOWER, _P, _P_INV, SPACE_BREAKS, Words, buffers, mix, powers, slices, stored, table
@@ -25,15 +27,11 @@ from .decontaminate import covered
 
 MIN_WORDS, MIN_CHARS, MAX_LANGS = 50, 100, 256
 MAX_CLASS_DISTANCE = 0.3
-#: A sample of n words strays from its source by about 1 / sqrt(n): the limit is the first plus the second over sqrt(n).
-MAX_WORD_DISTANCE = (0.17, 2.2)
-#: Frequent function words of four languages. Fixed values.
-COMMON = (
-    "the of and to in a is that for it as was with be by on not he this are at from or an have which "
-    "le la de et les des un une que qui en du est pour dans par sur pas au avec "
-    "el los las del y se con una es por para su al lo como más o "
-    "der die das und den von zu mit sich ist ein eine dem auf für nicht im auch er"
-).split()
+#: Common words of a language; OTHER stands for all languages beyond the most frequent.
+TOP_WORDS, OTHER = 32, "\uffff"
+#: The limit is the first plus the second over sqrt(n) for n words: what a histogram of TOP_WORDS + 1 bins strays from
+#: its source by chance, sqrt(TOP_WORDS / (8 ln 2)).
+MAX_WORD_DISTANCE = (0.17, 2.4)
 SYMBOLS = "#*$%&|<>"
 
 _CLASS = np.full(256, 5, np.int64)  # 5: punctuation and other signs of ASCII
@@ -49,9 +47,29 @@ _SYMBOL = np.isin(np.arange(256), [ord(c) for c in SYMBOLS])
 _LEAD = (np.arange(256) & 0xC0) != 0x80
 
 
-def common_hashes() -> np.ndarray:
-    words = sorted(set(COMMON))
-    return np.sort(Words(*buffers(pa.array(words)), SPACE_BREAKS, lower=True).hash)
+def languages(own: DataFrame, max_langs: int) -> list[str]:
+    """The most frequent languages of all documents; at most ``max_langs`` rows go to the driver."""
+    return [r["lang"] for r in own.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_langs).collect()]
+
+
+def common_words(own: DataFrame, top: int = TOP_WORDS) -> dict[str, np.ndarray]:
+    """The most frequent words of each language by their hashes, sorted; few languages, ``top`` numbers each.
+
+    Batches send the counts of their different words; the choice by rank is cut in each partition before it is dealt.
+    """
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            langs, code = np.unique(np.array(b.column(1).to_pylist(), object), return_inverse=True)
+            w = Words(*buffers(b.column(2)), SPACE_BREAKS, lower=True)
+            for k, lang in enumerate(langs):
+                h, n = np.unique(w.hash[code[w.doc] == k], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(h), pa.string()), pa.array(h.view(np.int64)), pa.array(n.astype(np.int64))], ["lang", "h", "n"])
+
+    words = own.mapInArrow(count, "lang string, h long, n long").groupBy("lang", "h").agg(F.sum("n").alias("n"))
+    ranked = words.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "h"))).where(F.col("r") <= top)
+    lists = ranked.groupBy("lang").agg(F.collect_list("h").alias("hs")).collect()
+    return {r["lang"]: np.sort(np.array(r["hs"], np.int64).view(np.uint64)) for r in lists}
 
 
 def per_row(flags: np.ndarray, off: np.ndarray) -> np.ndarray:
@@ -92,7 +110,7 @@ def duplicate_lines(data: np.ndarray, off: np.ndarray, w: Words) -> np.ndarray:
     return np.bincount(row[earlier], minlength=rows).astype(np.int64)
 
 
-def measures(data: np.ndarray, off: np.ndarray, common: np.ndarray) -> dict[str, np.ndarray]:
+def measures(data: np.ndarray, off: np.ndarray, langs: np.ndarray, common: dict[str, np.ndarray], top: int) -> dict[str, np.ndarray]:
     w = Words(data, off, SPACE_BREAKS, lower=False)
     rows = len(off) - 1
     at, h = w.windows(8)
@@ -102,9 +120,14 @@ def measures(data: np.ndarray, off: np.ndarray, common: np.ndarray) -> dict[str,
     row = np.repeat(np.arange(rows), np.diff(off))
     classes = np.bincount(row * 8 + _CLASS[data], minlength=rows * 8).reshape(rows, 8)[:, :N_CLASSES]
     lower = w._hash(_LOWER)
-    place = np.minimum(np.searchsorted(common, lower), len(common) - 1)
-    place = np.where(common[place] == lower, place, len(common))
-    counts = np.bincount(w.doc * (len(common) + 1) + place, minlength=rows * (len(common) + 1)).reshape(rows, -1)
+    place = np.full(len(lower), top)
+    names, code = np.unique(langs, return_inverse=True)
+    for k, lang in enumerate(names):
+        own = np.flatnonzero(code[w.doc] == k)
+        if len(own) and len(words_of := common.get(lang, ())):
+            at = np.minimum(np.searchsorted(words_of, lower[own]), len(words_of) - 1)
+            place[own] = np.where(words_of[at] == lower[own], at, top)
+    counts = np.bincount(w.doc * (top + 1) + place, minlength=rows * (top + 1)).reshape(rows, -1)
     return {
         "n_words": w.count,
         "word_chars": per_row(_LEAD[data] & ~SPACE_BREAKS[data], off),
@@ -119,23 +142,26 @@ def measures(data: np.ndarray, off: np.ndarray, common: np.ndarray) -> dict[str,
 BASE = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
 
-def measured(docs: DataFrame) -> DataFrame:
-    """doc_id, lang, the base measures, base_failed, and both histograms of every row."""
-    common = common_hashes()
+def measured(docs: DataFrame, max_langs: int = MAX_LANGS, top: int = TOP_WORDS) -> DataFrame:
+    """doc_id, lang (OTHER for rare ones), the base measures, base_failed, and both histograms of every row."""
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("lang", F.lit("")).alias("lang"), F.coalesce("text", F.lit("")).alias("text"))
+    frequent = languages(own, max_langs)
+    if len(frequent) == max_langs:
+        own = own.withColumn("lang", F.when(F.col("lang").isin(frequent), F.col("lang")).otherwise(F.lit(OTHER)))
+    sent = docs.sparkSession.sparkContext.broadcast(common_words(own, top))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
-            m = measures(*buffers(b.column(2)), common)
+            m = measures(*buffers(b.column(2)), np.array(b.column(1).to_pylist(), object), sent.value, top)
             hists = [pa.array(list(m[k].astype(np.int32)), pa.list_(pa.int32())) for k in ("classes", "common")]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), *(pa.array(m[k], pa.int64()) for k in BASE), *hists], ["doc_id", "lang", *BASE, "classes", "common"])
 
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("lang", F.lit("")).alias("lang"), F.coalesce("text", F.lit("")).alias("text"))
     out = own.mapInArrow(count, f"doc_id long, lang string, {', '.join(f'{k} long' for k in BASE)}, classes array<int>, common array<int>")
     return out.withColumn("base_failed", (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words")))
 
 
-def references(found: DataFrame, max_langs: int = MAX_LANGS) -> dict[str | None, tuple[np.ndarray, np.ndarray]]:
-    """Summed histograms by language; under None those of all languages without their own."""
+def references(found: DataFrame) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+    """Summed histograms by language, of which ``measured`` has left a bounded number."""
 
     def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -149,15 +175,10 @@ def references(found: DataFrame, max_langs: int = MAX_LANGS) -> dict[str | None,
     # One row a language and batch comes in; bins are summed by Spark, and few languages go to the driver.
     bins = part.select("lang", "n", F.posexplode("h").alias("bin", "v")).groupBy("lang", "bin").agg(F.sum("n").alias("n"), F.sum("v").alias("v"))
     by = bins.groupBy("lang").agg(F.first("n").alias("n"), F.array_sort(F.collect_list(F.struct("bin", "v"))).alias("h"))
-    top = by.orderBy(F.desc("n"), "lang").limit(max_langs).collect()
-    out: dict[str | None, tuple[np.ndarray, np.ndarray]] = {}
-    for r in top:
+    out: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+    for r in by.collect():
         v = np.array([x["v"] for x in r["h"]], float)
         out[r["lang"]] = (v[:N_CLASSES], v[N_CLASSES:])
-    rest = bins.join(F.broadcast(found.sparkSession.createDataFrame([(r["lang"],) for r in top], "lang string")), "lang", "left_anti") if len(top) == max_langs else None
-    if rest is not None and (rows := rest.groupBy("bin").agg(F.sum("v").alias("v")).orderBy("bin").collect()):
-        v = np.array([r["v"] for r in rows], float)
-        out[None] = (v[:N_CLASSES], v[N_CLASSES:])
     return out
 
 
@@ -189,7 +210,7 @@ def judged(
             langs = np.array(col["lang"].to_pylist(), object)
             dist = np.zeros((2, b.num_rows))
             for lang in set(langs):
-                ref = sent.value.get(lang) or sent.value.get(None)
+                ref = sent.value.get(lang)
                 own = np.flatnonzero(langs == lang)
                 for k, name in enumerate(("classes", "common")) if ref else ():
                     dist[k, own] = js_distance(np.array(col[name].take(pa.array(own)).to_pylist(), float), ref[k])

@@ -4,6 +4,7 @@ import collections
 import hashlib
 import itertools
 import json
+import math
 import random
 import re
 import zlib
@@ -395,6 +396,54 @@ def test_quality_base_and_verdict(spark, docs, none):
     assert all(out[i] for i in range(30)) and not any(out[i] for i in range(30, 33))
 
 
+def distance_brute(p, q):
+    p, q = [x / max(sum(p), 1) for x in p], [x / max(sum(q), 1) for x in q]
+    m = [(x + y) / 2 for x, y in zip(p, q)]
+    half = [sum(x * math.log2(x / y) for x, y in zip(side, m) if x > 0) for side in (p, q)]
+    return math.sqrt(max(0.0, sum(half) / 2))
+
+
+def test_quality_learns_the_words_of_each_language(spark):
+    from attachagg.llm.common import stored
+
+    rnd, top = random.Random(4), 5
+    rows = []
+    for lang, words in (("aa", [f"a{i}" for i in range(12)]), (None, [f"b{i}" for i in range(12)]), ("cc", ["x", "y"]), ("dd", ["y", "z"])):
+        weights = [2.0**-i for i in range(len(words))]
+        for k in range(40 if lang != "dd" else 9):
+            own = words if k % 10 else [f"{w}q" for w in words]
+            rows.append((len(rows), " ".join(f"{w.upper() if k % 3 else w}" + ("" if k % 7 else "9") for w in rnd.choices(own, weights, k=60 + k)), lang))
+    rows += [(900, None, "aa"), (901, "", None), (902, "too short", "zz")]
+    found = stored(quality.measured(spark.createDataFrame(rows, "doc_id long, text string, lang string"), max_langs=3, top=top))
+    got = {r["doc_id"]: r for r in quality.judged(found).collect()}
+    # Languages beyond the three most frequent share one list and one sum.
+    sizes = collections.Counter(lang or "" for _, _, lang in rows)
+    own = {x for x, _ in sorted(sizes.items(), key=lambda x: (-x[1], x[0]))[:3]}
+    group = {i: (lang or "") if (lang or "") in own else quality.OTHER for i, _, lang in rows}
+    counted = collections.defaultdict(collections.Counter)
+    for i, t, _ in rows:
+        counted[group[i]].update((t or "").lower().split())
+    lists = {}
+    for g, c in counted.items():
+        ranked = c.most_common()
+        assert len(ranked) <= top or ranked[top - 1][1] > ranked[top][1]
+        lists[g] = [w for w, _ in ranked[:top]]
+    hist = {}
+    for i, t, _ in rows:
+        ws = (t or "").lower().split()
+        hist[i] = [sum(w == x for w in ws) for x in lists[group[i]]] + [sum(w not in lists[group[i]] for w in ws)]
+    for i, t, _ in rows:
+        refs = [hist[j] for j, _, _ in rows if group[j] == group[i] and not got[j]["base_failed"]]
+        total = [sum(r[k] for r in refs) for k in range(len(hist[i]))] if refs else hist[i]
+        want = distance_brute(hist[i], total) if sum(hist[i]) and refs else 0.0
+        assert got[i]["word_distance"] == pytest.approx(want, abs=1e-9)
+        far = (want > quality.MAX_WORD_DISTANCE[0] + quality.MAX_WORD_DISTANCE[1] / math.sqrt(len((t or "").split()) or 1) and len((t or "").split()) >= quality.MIN_WORDS) or (
+            got[i]["class_distance"] > quality.MAX_CLASS_DISTANCE and got[i]["word_chars"] >= quality.MIN_CHARS
+        )
+        assert got[i]["kept"] == (not got[i]["base_failed"] and not far)
+    assert {got[i]["kept"] for i, t, _ in rows if not got[i]["base_failed"]} == {True, False}
+
+
 def test_js_distance():
     p = np.array([[1.0, 0.0], [0.0, 1.0], [1.0, 1.0], [0.0, 0.0]])
     assert np.allclose(quality.js_distance(p, np.array([1.0, 0.0])), [0, 1, 0.5579230452841438, 0])
