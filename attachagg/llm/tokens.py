@@ -16,6 +16,7 @@ library counts them by default; repeated rows are each answered; extra columns a
 
 from __future__ import annotations
 
+import functools
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -28,7 +29,7 @@ from .common import slices, table
 
 TABLE_ROWS = 50_000
 SAMPLE_DOCS, SAMPLE_CHARS = 2_000, 20_000
-CACHE_ROWS = 1_500_000
+CACHE_ROWS = 500_000
 #: Next to a space or newline, more white space (of either regular expression dialect).
 UNSURE = re.compile(r"[ \n]\s|\s[ \n]")
 
@@ -39,13 +40,19 @@ def default_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+@functools.lru_cache(maxsize=2)
+def tokenizer_of(path: str):
+    """The library's tokenizer, read once in each worker and not again by its every task."""
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(path)
+
+
 class Counting:
     """Token counts of texts. ``misses`` counts the encoder calls for pre-tokens."""
 
     def __init__(self, path: str, table: dict[str, int] | None = None):
-        from tokenizers import Tokenizer
-
-        self.tokenizer = Tokenizer.from_file(path)
+        self.tokenizer = tokenizer_of(path)
         self.table = table or {}
         self.cache: dict[str, int] = dict(self.table)
         self.misses = 0
