@@ -19,6 +19,7 @@ packed once each; an empty table yields no rows; extra columns are ignored.
 
 from __future__ import annotations
 
+import functools
 import re
 import zlib
 from array import array
@@ -110,13 +111,19 @@ class Encoding:
         return [self._library([t])[0] if s is None else b"".join(map(part, s)) for t, s in zip(texts, split, strict=True)]
 
 
+@functools.lru_cache(maxsize=1)
+def encoding_of(path: str) -> Encoding:
+    """A worker's encoder: what one task has learnt, its next ones know."""
+    return Encoding(path)
+
+
 def tokenised(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end_id: int = 0) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32: every document with its end id, cut where too long."""
     path = path or default_path()
     end = int(end_id).to_bytes(4, "little")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = Encoding(path)
+        enc = encoding_of(path)
         for b in slices(batches):
             rows: list[list] = [[], [], [], [], []]
             texts = [t or "" for t in b.column(1).to_pylist()]
