@@ -46,14 +46,31 @@ def _new_path(spark: SparkSession) -> str:
     return path
 
 
-def stored(df: DataFrame) -> DataFrame:
+class Scratch:
+    """Tables that an operator needs only until it has stored what it made from them."""
+
+    def __init__(self, spark: SparkSession) -> None:
+        self.spark, self.paths = spark, []
+
+    def free(self) -> None:
+        """Deletes the tables; no DataFrame that is still to run may read one of them."""
+        for path in self.paths:
+            where = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(where, True)
+        self.paths = []
+
+
+def stored(df: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     """``df`` written once as a table in the shared folder, and read from there.
 
-    Cuts the lineage; lost executors cost nothing that was finished.
+    Cuts the lineage; lost executors cost nothing that was finished. The table stays until the
+    session ends, or until ``scratch`` is freed.
     """
     spark = df.sparkSession
     path = _new_path(spark)
     df.write.parquet(path)
+    if scratch is not None:
+        scratch.paths.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACE_BREAKS, Words, buffers, keyed, signed, slices, spans_hash, stored, table, windows
+from .common import SPACE_BREAKS, Scratch, Words, buffers, keyed, signed, slices, spans_hash, stored, table, windows
 from .decontaminate import _SPAN_TYPE, SPANS, covered, runs
 
 WINDOW, GRAM = 50, 8
@@ -106,16 +106,16 @@ def _window_rows(joined: DataFrame, window: int) -> DataFrame:
     return joined.mapInArrow(emit, "g long, w long, doc_id long, th long, s int")
 
 
-def confirmed(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
+def confirmed(docs: DataFrame, scratch: Scratch, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """(doc_id, th, s, n, bound): n windows from word s on that also start in a document <= bound < doc_id."""
-    found = stored(_sift(docs, window, gram))
-    ctx = stored(found.groupBy("g", "c", "n").agg(F.min("doc_id").alias("bound"), F.max("doc_id").alias("last")))
+    found = stored(_sift(docs, window, gram), scratch)
+    ctx = stored(found.groupBy("g", "c", "n").agg(F.min("doc_id").alias("bound"), F.max("doc_id").alias("last")), scratch)
     whole = found.join(ctx.where("bound < last").select("g", "c", "n", "bound"), ["g", "c", "n"]).where("bound < doc_id")
     several = ctx.groupBy("g").agg(F.count(F.lit(1)).alias("k"), F.min("bound").alias("a"), F.max("bound").alias("b")).where("k > 1 AND a < b").select("g")
     # Every place of a context in its first holder: the text may go on differently at each.
     places = found.join(ctx.join(several, "g").select("g", "c", "n", F.col("bound").alias("doc_id")), ["g", "c", "n", "doc_id"])
     held = places.groupBy("doc_id", "th").agg(F.collect_set(F.struct("g", "s", "n")).alias("held"))
-    rows = stored(_window_rows(docs.join(held.hint("shuffle_hash"), ["doc_id", "th"]).select("doc_id", "th", "text", "held"), window))
+    rows = stored(_window_rows(docs.join(held.hint("shuffle_hash"), ["doc_id", "th"]).select("doc_id", "th", "text", "held"), window), scratch)
     first = rows.groupBy("g", "w").agg(F.min("doc_id").alias("bound"), F.max("doc_id").alias("last")).where("bound < last").select("g", "w", "bound")
     part = rows.join(first, ["g", "w"]).where("bound < doc_id")
     cols = ["doc_id", "th", "s", "n", "bound"]
@@ -173,7 +173,10 @@ def locate(w: Words, ids: list[int | None], held: list[list[dict] | None], windo
 def remove_repeated(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """doc_id, n_words, n_removed, removed (word spans) and kept (text) for every row of ``docs``."""
     own = keyed(docs)
-    held = confirmed(own, window, gram).groupBy("doc_id", "th").agg(F.collect_list(F.struct("s", "n", "bound")).alias("held"))
+    scratch = Scratch(docs.sparkSession)
+    # Stored, so that the far larger tables behind it can go.
+    held = stored(confirmed(own, scratch, window, gram).groupBy("doc_id", "th").agg(F.collect_list(F.struct("s", "n", "bound")).alias("held")))
+    scratch.free()
     joined = own.join(held.hint("shuffle_hash"), ["doc_id", "th"], "left").select("doc_id", "text", "held")
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
