@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import re
-from collections.abc import Sequence
+import uuid
+from collections.abc import Iterator, Sequence
+from contextlib import contextmanager
 from functools import reduce
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.expr import Expr, all_of, any_of
@@ -38,6 +40,38 @@ def rows_read(detail: Detail, plan_of) -> int:
     return seen.get["n"]
 
 
+def run_costs(df: DataFrame) -> dict[str, int]:
+    """Runs a plan, and sums the rows that its tasks read, and the bytes they shuffled and spilled; ``peak_bytes`` is a task's most execution memory."""
+    spark = df.sparkSession
+    sc, group = spark.sparkContext, f"costs-{uuid.uuid4().hex}"
+    with kept_group(spark):
+        sc.setJobGroup(group, "costs of a plan")
+        df.write.format("noop").mode("overwrite").save()
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
+    ids = {s for j in tracker.getJobIdsForGroup(group) if (job := tracker.getJobInfo(j)) for s in job.stageIds}
+    stages = [s for s in map(store.lastStageAttempt, sorted(ids)) if s.numCompleteTasks()]
+    return {
+        "input_rows": sum(s.inputRecords() for s in stages),
+        "shuffle_bytes": sum(s.shuffleWriteBytes() for s in stages),
+        "spill_bytes": sum(s.diskBytesSpilled() for s in stages),
+        "peak_bytes": max((s.peakExecutionMemory() for s in stages), default=0),
+    }
+
+
+@contextmanager
+def kept_group(spark: SparkSession) -> Iterator[None]:
+    """The thread's job group is afterwards what it was."""
+    sc = spark.sparkContext
+    names = ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel")
+    before = [sc.getLocalProperty(k) for k in names]
+    try:
+        yield
+    finally:
+        for k, v in zip(names, before, strict=True):
+            sc.setLocalProperty(k, v)
+
+
 def hit_set_stats(base: Base, detail: Detail, on: Expr) -> DataFrame:
     """Per detail table: its rows, base rows, mean and largest number of base rows that one detail row updates."""
     rows = detail.df.select(*(_own(c).alias(f"{D}{c}") for c in detail.df.columns)).withColumn("__id", F.monotonically_increasing_id())

@@ -153,3 +153,38 @@ def test_udaf_with_merge_rolls_up(rows):
     M.assert_same_bag(got, want)
     beside = Plan(Base.cube(d, "k", "s")).attach(d, [total, A.count().named("n")], dims_match("k", "s")).to_df()
     assert beside.count() == got.count()
+
+
+def test_plain_sql_is_recognised_or_left(spark):
+    from attachagg.plans.recognise import PlainParser, plain_sql, recognised
+    from attachagg.plans.sqlfront import SyntaxProblem
+
+    spark.createDataFrame([(1, "a", 5), (1, "b", 7), (None, "a", 1), (2, None, None)], "k int, s string, v int").createOrReplaceTempView("plain_rows")
+    texts = [
+        "SELECT k, sum(CASE WHEN s = 'a' THEN v END) AS x, count(*) FILTER (WHERE v > 4) AS n FROM plain_rows GROUP BY k",
+        "SELECT k, s, count(v) AS n FROM plain_rows WHERE v > 0 GROUP BY ROLLUP (k, s)",
+        "SELECT k, max(CASE WHEN s = 'a' THEN v ELSE NULL END) AS x FROM plain_rows GROUP BY k HAVING count(*) > 1",
+    ]
+    for text in texts:
+        assert sorted(map(repr, recognised(spark, text).collect())) == sorted(map(repr, spark.sql(text).collect())), text
+    p = PlainParser(spark, texts[0])
+    p.statement()
+    assert [v.name for v in p.vars.values()] == ["", "when1", "when2"]
+    for text in (
+        "SELECT sum(v) AS x FROM plain_rows",
+        "SELECT k, sum(CASE WHEN s = 'a' THEN v ELSE 0 END) AS x FROM plain_rows GROUP BY k",
+        "SELECT a.k, count(*) AS n FROM plain_rows a JOIN plain_rows b ON a.k = b.k GROUP BY a.k",
+    ):
+        with pytest.raises(SyntaxProblem):
+            recognised(spark, text)
+        assert sorted(map(repr, plain_sql(spark, text).collect())) == sorted(map(repr, spark.sql(text).collect()))
+
+
+def test_run_costs_keeps_the_job_group(spark):
+    from attachagg.plans.measures import run_costs
+
+    sc = spark.sparkContext
+    sc.setLocalProperty("spark.jobGroup.id", "mine")
+    got = run_costs(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count())
+    assert sc.getLocalProperty("spark.jobGroup.id") == "mine" and got["shuffle_bytes"] > 0 and got["spill_bytes"] == 0
+    sc.setLocalProperty("spark.jobGroup.id", None)
