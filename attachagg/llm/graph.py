@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import Scratch, stored
 
 MAX_ROUNDS = 60
 
@@ -17,7 +17,8 @@ def components(links: DataFrame, kind: str = "long") -> DataFrame:
     smallest of them; the number of rounds grows with the logarithm of the longest path. A round's
     links are written to the shared folder; only their count and a checksum go to the driver.
     """
-    now = stored(links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    scratch = Scratch(links.sparkSession)
+    now = stored(links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), scratch)
     before = None
     for _ in range(MAX_ROUNDS):
         mark = tuple(now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
@@ -26,14 +27,16 @@ def components(links: DataFrame, kind: str = "long") -> DataFrame:
         before = mark
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         # Stored, so that Spark may split the join of a node with very many neighbours.
-        least = stored(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")))
+        least = stored(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")), scratch)
         # Larger neighbours go under the smallest of the node and its neighbours.
         large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         # What hangs below a node goes, with the node, under the smallest of it.
         down = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(down, "a").select(F.explode(F.array(F.struct(F.col("b").alias("x"), F.col("m")), F.struct(F.col("a").alias("x"), F.col("m")))).alias("e"))
-        now = stored(small.select(F.col("e.x").alias("a"), F.col("e.m").alias("b")).where("a <> b").distinct())
+        now = stored(small.select(F.col("e.x").alias("a"), F.col("e.m").alias("b")).where("a <> b").distinct(), scratch)
     else:
         raise RuntimeError("components did not settle")
+    scratch.paths.pop()  # the last round's links stay
+    scratch.free()
     heads = now.select(F.col("b").alias("node")).distinct().withColumn("component", F.col("node"))
     return now.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(heads).distinct()
