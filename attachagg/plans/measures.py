@@ -8,6 +8,7 @@ from collections.abc import Iterator, Sequence
 from contextlib import contextmanager
 from functools import reduce
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
@@ -48,9 +49,7 @@ def run_costs(df: DataFrame) -> dict[str, int]:
         sc.setJobGroup(group, "costs of a plan")
         df.write.format("noop").mode("overwrite").save()
     sc._jsc.sc().listenerBus().waitUntilEmpty()
-    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
-    ids = {s for j in tracker.getJobIdsForGroup(group) if (job := tracker.getJobInfo(j)) for s in job.stageIds}
-    stages = [s for s in map(store.lastStageAttempt, sorted(ids)) if s.numCompleteTasks()]
+    stages = stages_of(sc, group)
     return {
         "input_rows": sum(s.inputRecords() for s in stages),
         "shuffle_bytes": sum(s.shuffleWriteBytes() for s in stages),
@@ -59,6 +58,27 @@ def run_costs(df: DataFrame) -> dict[str, int]:
     }
 
 
+def stages_of(sc, group: str) -> list:
+    """Spark's records of the stages that a job group ran, the last attempt of each.
+
+    Spark keeps a bounded number of records and forgets those of skipped stages first; what ran must all be there.
+    """
+    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
+    found = {}
+    for job in tracker.getJobIdsForGroup(group):
+        data = store.job(job)
+        ids = [data.stageIds().apply(k) for k in range(data.stageIds().size())]
+        for s in set(ids) - set(found):
+            try:
+                found[s] = store.lastStageAttempt(s)
+            except Py4JJavaError as e:
+                if e.java_exception.getClass().getName() != "java.util.NoSuchElementException":
+                    raise
+        if sum(s in found and found[s].numCompleteTasks() > 0 for s in ids) < data.numCompletedStages():
+            raise RuntimeError("Spark has forgotten stages of this run; spark.ui.retainedStages is too small to measure it")
+    return [s for s in found.values() if s.numCompleteTasks()]
+
+
 @contextmanager
 def kept_group(spark: SparkSession) -> Iterator[None]:
     """The thread's job group is afterwards what it was."""
