@@ -173,15 +173,41 @@ def chunks(rows: Iterator[Row], size: int) -> Iterator[list[Row]]:
         yield out
 
 
-def tree_links(members: list[Row], asking: Iterator[Row], chunk: int = CHUNK) -> Iterator[tuple[int, int]]:
-    """Links of ``asking`` with the ``members`` of a tree, but for those inside a component."""
+class Joined:
+    """Components that links have joined so far: each has a root."""
+
+    def __init__(self) -> None:
+        self.above: dict[int, int] = {}
+
+    def root(self, c: int) -> int:
+        top = c
+        while (up := self.above.get(top)) is not None:
+            top = up
+        while c != top:
+            self.above[c], c = top, self.above[c]
+        return top
+
+    def join(self, a: int, b: int) -> bool:
+        """Whether ``a`` and ``b`` were apart."""
+        a, b = self.root(a), self.root(b)
+        if a != b:
+            self.above[max(a, b)] = min(a, b)
+        return a != b
+
+
+def tree_links(members: list[Row], asking: Iterator[Row], chunk: int = CHUNK, joined: Joined | None = None) -> Iterator[tuple[int, int]]:
+    """Links of ``asking`` with the ``members`` of a tree that join components, so fewer than there are of these.
+
+    What a chunk has joined is one component for the next, which doesn't walk to it.
+    """
+    joined = joined or Joined()
     for queries in chunks(asking, chunk):
         (stored_, asked), width = ranked([r[2] for r in members], [r[2] for r in queries])
-        tree = build(stored_, [r[1] for r in members])
-        for m, found, _ in links(tree, Queries(asked, [r[1] for r in queries], width)):
+        tree = build(stored_, [joined.root(r[1]) for r in members])
+        for m, found, _ in links(tree, Queries(asked, [joined.root(r[1]) for r in queries], width)):
             node, c, _ = members[m]
             for k in found.tolist():
-                if queries[k][0] != node and queries[k][1] != c:
+                if queries[k][0] != node and joined.join(queries[k][1], c):
                     yield min(node, queries[k][0]), max(node, queries[k][0])
 
 
@@ -195,12 +221,13 @@ def block_links(members: list[Row], visitors: Iterator[Row]) -> Iterator[tuple[i
 
 def star_links(head: Row, members: Iterator[Row], block: int = BLOCK) -> Iterator[tuple[int, int]]:
     """Links of ``head`` with the members of its keys, a tree of at most ``block`` shingles at a time."""
+    joined = Joined()
     for some in chunks(members, block):
-        yield from tree_links(some, iter([head]))
+        yield from tree_links(some, iter([head]), joined=joined)
 
 
 def in_groups(dealt: DataFrame, cut, find) -> DataFrame:
-    """(a, b) that ``find`` gives for the rows of each (family, block): first those that aren't visitors.
+    """(a, b) that ``find`` gives for the rows of each (family, block), fewer than rows: first those that aren't visitors.
 
     ``dealt``: family, block, visitor, node, c, text. ``cut`` makes of a batch the sets' numbers, sorted, and their sizes.
     """
@@ -220,7 +247,7 @@ def in_groups(dealt: DataFrame, cut, find) -> DataFrame:
                     late = [r]
                     break
                 stays.append(r)
-            found = sorted(set(find(stays, chain(late, (r for _, _, r in own)))))
+            found = list(find(stays, chain(late, (r for _, _, r in own))))
             if found:
                 a, b = zip(*found, strict=True)
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])

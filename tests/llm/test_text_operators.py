@@ -5,15 +5,17 @@ import hashlib
 import itertools
 import json
 import math
+import os
 import random
 import re
+import time
 import zlib
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from attachagg.llm import decontaminate, graph, jaccard, lines, packing, passages, quality, tokens, toolcalls, toxicity, trie, urlfilter
+from attachagg.llm import common, decontaminate, graph, jaccard, lines, packing, passages, quality, tokens, toolcalls, toxicity, trie, urlfilter
 from attachagg.llm.queries import queries
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -234,6 +236,29 @@ def test_trie_prunes_but_loses_nothing():
         assert sorted(got) == sorted(want) and len(want) > 80
 
 
+def test_links_of_near_copies_grow_with_their_number():
+    """Near copies that are all linked with each other: links that join them, not all pairs; also over several chunks and visitors."""
+    rnd = np.random.default_rng(11)
+    rows = []
+    for family in range(3):
+        base = np.unique(rnd.integers(0, 1 << 63, 60).astype(np.uint64))
+        for k in range(150):
+            rows.append((1000 * family + k, 1000 * family + k, np.unique(np.append(np.delete(base, k % 60), np.uint64(7000 * family + k)))))
+    for stays, late, chunk in ((rows, [], 100_000), (rows[::2], rows[1::2], 100_000), (rows, [], 2_000)):
+        found = list(jaccard.tree_links(stays, itertools.chain(stays, late), chunk))
+        parent = {n: n for n, _, _ in rows}
+
+        def root(x, parent=parent):
+            while parent[x] != x:
+                x = parent[x]
+            return x
+
+        for a, b in found:
+            parent[root(max(a, b))] = root(min(a, b))
+        assert len(found) == len(rows) - 3 and len({root(n) for n in parent}) == 3
+    assert len(list(jaccard.block_links(rows, iter([])))) == len(rows) - 3
+
+
 def test_trie_memory_grows_with_the_sets_only():
     import tracemalloc
 
@@ -659,6 +684,30 @@ def test_fuzzy_lines_around_eight_words(spark):
     assert got <= set(want) and len(got) >= 0.98 * len(want) > 150
 
 
+def test_fuzzy_lines_leave_no_tables_of_bands_and_no_shuffle_files(spark):
+    sc = spark.sparkContext
+    rows = [(k, "\n".join(f"line {k % 7 + j} of a document that others have too, number {j}" for j in range(5))) for k in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    folder = common.shared_dir(spark).removeprefix("file:")
+    blocks = sc._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+
+    def shuffled():
+        files = blocks.getAllFiles()
+        return {f for k in range(files.size()) if (f := files.apply(k).getName()).startswith("shuffle_")}
+
+    before, old = set(os.listdir(folder)), shuffled()
+    gone = lines.repeated_lines(docs)
+    new = [t for t in set(os.listdir(folder)) - before if not t.startswith(".")]
+    held = [c for t in new for c in spark.read.parquet(f"{folder}/{t}").columns]
+    assert held and not {"h1", "bands", "band", "line"} & set(held)
+    for _ in range(50):  # Spark deletes them a little later
+        if shuffled() <= old:
+            break
+        time.sleep(0.2)
+    assert shuffled() <= old
+    assert gone.count() > 100 and spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
+
+
 def test_short_lines_that_repeat(spark):
     rows = [(1, "released under the mit license.\nhome | about"), (2, "Released under the MIT license.\nhome | about"), (3, "short"), (4, "short")]
     got = {(r["doc_id"], r["ln"]) for r in lines.repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
