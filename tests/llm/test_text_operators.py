@@ -714,6 +714,54 @@ def test_short_lines_that_repeat(spark):
     assert got == {(2, 0), (2, 1)}
 
 
+def test_fuzzy_lines_run_without_python(spark, sf, monkeypatch):
+    plans = []
+
+    def seen(df, *scratch):
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return common.stored(df, *scratch)
+
+    for module in (lines, graph):
+        monkeypatch.setattr(module, "stored", seen)
+    out = lines.op9_fuzzy_lines(spark, sf)
+    plans.append(out._jdf.queryExecution().executedPlan().toString())
+    assert len(plans) > 10 and not [p for p in plans if re.search("Python|Pandas|InArrow", p)]
+
+
+def test_fuzzy_lines_that_repeat_themselves(spark):
+    """Lines with a few runs only, however long, and characters of two and four bytes."""
+    rnd = random.Random(54)
+    kinds = ["ab cd ef gh ", "=-", "жук и рак ", "\U0001f600\U0001f601 \U0001f602"]
+    rows = []
+    for k, unit in enumerate(kinds):
+        line = unit * 400 + "".join(rnd.choice("xyz") for _ in range(3))
+        rows += [(3 * k, line), (3 * k + 1, line[len(unit) :]), (3 * k + 2, unit[::-1] * 200 + "other than these")]
+    got = {r["doc_id"] for r in lines.repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    grams = [{t[i : i + 5] for i in range(len(t) - 4)} for _, t in rows]
+    want = {j for i, j in itertools.combinations(range(len(rows)), 2) if 100 * len(grams[i] & grams[j]) >= 80 * len(grams[i] | grams[j])}
+    assert got == want >= {1, 4, 7, 10}
+
+
+def test_marks_rule_out_no_similar_pair(spark):
+    rnd = random.Random(55)
+    rows = []
+    for k in range(300):
+        line = "".join(rnd.choice("abcd \U0001f600é") for _ in range(rnd.randint(10, 300)))
+        other = list(line)
+        for at in rnd.sample(range(len(line)), rnd.randint(0, len(line) // 20)):
+            other[at] = rnd.choice("abcdx")
+        rows += [(2 * k, line), (2 * k + 1, "".join(other))]
+    grams = [{t[i : i + 5] for i in range(len(t) - 4)} for _, t in rows]
+    texts = spark.createDataFrame(rows, "node long, line string")
+    marks = lines.marked(texts).localCheckpoint()
+    assert {r["node"]: r["n"] for r in marks.collect()} == {k: len(g) for k, g in enumerate(grams)}
+    pairs = spark.createDataFrame([(2 * k, 2 * k + 1) for k in range(300)] + [(2 * k, 2 * k + 2) for k in range(299)], "a long, b long")
+    want = {(a, b) for a, b in pairs.collect() if 100 * len(grams[a] & grams[b]) >= 80 * len(grams[a] | grams[b])}
+    some = {(r["a"], r["b"]) for r in lines.possible(pairs, marks).collect()}
+    assert 50 < len(want) < 290 and want <= some and len(some) < 400
+    assert {tuple(r) for r in lines.compared(lines.possible(pairs, marks), texts).collect()} == want
+
+
 # ---------------------------------------------------------------- 1: tool calls
 
 
