@@ -16,7 +16,7 @@ phases; nothing runs until ``to_df``. Lowering a plan:
    join           the same by shuffle
    probe          no equality: nested-loop join with the broadcast base
    range          a range on one detail column: bins make it an equality
-   multipass      the base in pieces, one pass each
+   multipass      the base in pieces, one pass each; by equalities each pass reads only the detail rows of its piece
    sorted         hash, with groups made from sorted streams
    parallel       both sides dealt to ``parts`` workers by the equalities: each detail row goes to one of them
 
@@ -584,7 +584,13 @@ def _needed(phases: Sequence[Phase], detail: Detail) -> list[str]:
     return [c for c in detail.df.columns if c in want] or detail.df.columns[:1]
 
 
-def _joined(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Split], strategy: str, options: Options) -> DataFrame:
+def _by_index(equal: list[tuple[Expr, Expr, bool]], options: Options) -> list[tuple[Expr, Expr, bool]]:
+    """The equalities that a probe is indexed by."""
+    return equal if options.index_on is None else [e for e in equal if {n for _, n in e[0].refs()} <= set(options.index_on)]
+
+
+def _joined(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Split], strategy: str, options: Options, pieces: int | None = None) -> DataFrame:
+    """``pieces``: both sides are dealt into so many by the equalities, and each piece of the base is held by one task."""
     detail = phases[0].detail
     rows = detail.df
     if (condition := _filter(phases, splits, options)) is not None:
@@ -593,9 +599,9 @@ def _joined(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Spl
     keys = [*(base.row_key or base.dims)] if base.unique and base.gids is None else df.columns
     reads = {n for p in phases for n in p.reads()} | {n for p in phases for e in (p.bins or ())[:2] for _, n in e.refs()}
     side = df.select(*dict.fromkeys([*keys, *(c for c in df.columns if c in reads)]))
-    equal = splits[0].equal if strategy != "probe" else []
-    beside = [] if options.index_on is None else [e for e in equal if not {n for _, n in e[0].refs()} <= set(options.index_on)]
-    equal = [e for e in equal if not any(e is x for x in beside)]
+    every = splits[0].equal if strategy != "probe" else []
+    equal = _by_index(every, options)
+    beside = [e for e in every if not any(e is x for x in equal)]
     on = [b.col(_own, _prefixed).eqNullSafe(r.col(_own, _prefixed)) if safe else b.col(_own, _prefixed) == r.col(_own, _prefixed) for b, r, safe in equal]
     inside = []
     for s in splits:
@@ -614,6 +620,15 @@ def _joined(df: DataFrame, base: Base, phases: Sequence[Phase], splits: list[Spl
     some = any_of(inside).col(_own, _prefixed) if all(i.kind != "lit" or i.op is not True for i in inside) else None
     if some is not None:
         on.append(some)
+    if pieces is not None:
+        # Each task holds a piece of the base and streams its detail rows; unmatched base rows stay in the join, so nothing is joined back.
+        held = df.repartition(pieces, *(b.col(_own, _prefixed) for b, _, _ in equal)).hint("shuffle_hash")
+        rows = rows.withColumn("__one", F.lit(True)).repartition(pieces, *(r.col(_own, _prefixed) for _, r, _ in equal))
+        both = rows.join(held, reduce(lambda x, y: x & y, on), "right")
+        hits = [_own("__one") & i.col(_own, _prefixed) for i in inside]
+        aggs = [a.whole(*a.of(_own, _prefixed, hit)).alias(n) for p, hit in zip(phases, hits, strict=True) for a, n in zip(p.aggs, p.names(), strict=True)]
+        beside_keys = [F.first(_own(c)).alias(c) for c in df.columns if c not in keys]
+        return _finish(both.groupBy(*map(_own, keys)).agg(*beside_keys, *aggs), phases, [replace(s, base=[]) for s in splits], options)
     # With an equality Spark itself broadcasts what turns out small; a nested loop has no other way.
     held = F.broadcast(side) if (strategy == "probe" or not on) and _small(side, options) else side
     held = held.hint("merge") if strategy == "join" and on else held
@@ -656,10 +671,20 @@ def _small(df: DataFrame, options: Options) -> bool:
 
 
 def _multipass(df: DataFrame, plan: Plan, own: list[int]) -> DataFrame:
-    """The base in ``pieces``, or in pieces of at most ``broadcast_rows`` rows, each with a pass of its own."""
+    """The base in ``pieces``, or in pieces of about ``broadcast_rows`` rows, each with a pass of its own.
+
+    ``pieces`` asks for so many passes over the whole detail. Where their number follows from the base instead,
+    and a plain equality tells which piece a detail row can match, the rows are dealt to the pieces: together
+    the passes read the detail once, however many there are.
+    """
     m = plan.options.pieces or max(1, -(-df.count() // plan.options.broadcast_rows))
-    part = F.pmod(F.xxhash64(*map(_own, plan.base.dims)), F.lit(m))
     phases = [replace(plan.phases[i], strategy=None) for i in own]
+    splits = [split(p.on) for p in phases]
+    equal = _by_index(splits[0].equal, plan.options)
+    # Spark deals null-safe keys in a form of its own, and runs opaque aggregates beside no others.
+    if plan.options.pieces is None and m > 1 and equal and not any(safe for _, _, safe in equal) and not any(a.alone for p in phases for a in p.aggs):
+        return _joined(df, plan.base, phases, splits, "multipass", plan.options, m)
+    part = F.pmod(F.xxhash64(*map(_own, plan.base.dims)), F.lit(m))
     parts = [Plan(replace(plan.base, df=df.where(part == k), keys_of=None), phases, replace(plan.options, strategy="indexed_probe")).to_df() for k in range(m)]
     return reduce(DataFrame.unionByName, parts)
 

@@ -84,6 +84,25 @@ def test_strategies_agree(bags, name, strategy):
     assert sorted(map(tuple, plan.to_df().collect()), key=str) == brute(b, r, holds)
 
 
+def test_many_pieces_read_the_detail_once(bags):
+    """However many pieces a base has, their passes together read the detail once, and no base row is lost."""
+    b, r, bdf, rdf = bags
+    on, holds = THETAS["equal"]
+    base = Base.table(bdf, "a", "b", "c")
+
+    def made(rows):
+        return Plan(base, options=Options(strategy="multipass", broadcast_rows=rows)).attach(rdf, AGGS, on).to_df()
+
+    few, many = made(7), made(1)
+    assert "Union" not in plan_text(many) and plan_text(many).count("Scan") == plan_text(few).count("Scan")
+    assert sorted(map(tuple, many.collect()), key=str) == brute(b, r, holds)
+    # Later phases read the columns of earlier ones.
+    d = Detail(rdf, "r")
+    plan = Plan(base, options=Options(strategy="multipass", broadcast_rows=2)).attach(d, [A.avg("v").named("mean")], on)
+    plan = plan.attach(d, [A.count().named("above"), A.median("v").named("mid")], on & (R("v") > B("mean")))
+    assert_same_bag(plan.to_df(), plan.with_options(strategy="join").to_df())
+
+
 def test_algebra_and_unmatched_rows(bags):
     _, _, bdf, rdf = bags
     base = Base.distinct(bdf, "a", "b")
