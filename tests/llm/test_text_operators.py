@@ -666,6 +666,32 @@ def test_fuzzy_lines_of_one_template(spark):
     assert set(got) <= set(want) and len(got) >= 0.99 * len(want)
 
 
+def test_undecided_lines_of_a_large_family_make_no_square_of_links(spark):
+    """Lines that heads left undecided join their family by a link each, not by one for each two of them."""
+    rnd = random.Random(77)
+    template = "".join(rnd.choice("abcdefghijklmnopqrstuvwxyz ") for _ in range(300)).strip()
+    rows = []
+    for k in range(200):
+        line = list(template)
+        for at in rnd.sample(range(10, len(line) - 10), 2 + k % 3):
+            line[at] = rnd.choice("0123456789")
+        rows.append((k, "".join(line)))
+    grams = [{t[i : i + 5] for i in range(len(t) - 4)} for _, t in rows]
+    alike = {(i, j) for i, j in itertools.combinations(range(200), 2) if 100 * len(grams[i] & grams[j]) >= 80 * len(grams[i] | grams[j])}
+    texts = spark.createDataFrame(rows, "node long, line string").localCheckpoint()
+    # One band of all; half of them are one component already.
+    members = texts.select(F.lit(7).cast("long").alias("band"), "node", F.lit(202).cast("long").alias("k"), F.lit(-1).cast("long").alias("lo"), F.lit(999).cast("long").alias("hi"))
+    links = spark.createDataFrame([(0, k) for k in range(1, 100)], "a long, b long")
+    got, found = lines.late_links(members, links, texts, common.Scratch(spark))
+    new = {frozenset(r) for r in got.collect()} - {frozenset((0, k)) for k in range(1, 100)}
+    assert len({(i, j) for i, j in alike if i < 100 <= j}) > 2000 and len(new) <= 100
+    leaders = dict(found.collect())
+    want = {k: 0 for k in range(100)}
+    while more := {k for k in range(100, 200) if k not in want and any((i, j) in alike and (i == k and j in want or j == k and i in want) for i, j in alike)}:
+        want |= dict.fromkeys(more, 0)
+    assert {k for k, c in leaders.items() if c == 0} == {*want} and len(want) > 150
+
+
 def test_fuzzy_lines_around_eight_words(spark):
     """A space more or less makes no other kind of signature; nor does a letter."""
     rnd = random.Random(52)
