@@ -302,6 +302,33 @@ def test_components_of_paths_stars_and_loops(spark):
     assert graph.components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
+def test_components_of_few_links_are_one_task_a_round(spark, monkeypatch):
+    """With 40 shuffle partitions and no broadcasts, a round has no exchange and its table one file."""
+    files, plans = [], []
+
+    def seen(df, *scratch):
+        out = common.stored(df, *scratch)
+        files.append(len(out.inputFiles()))
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return out
+
+    monkeypatch.setattr(graph, "stored", seen)
+    links = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(100, 101 + i) for i in range(20)], "a long, b long").localCheckpoint()
+    want = {i: 1 for i in range(1, 31)} | {100 + i: 100 for i in range(21)}
+    held = {k: spark.conf.get(k) for k in ("spark.sql.shuffle.partitions", "spark.sql.autoBroadcastJoinThreshold")}
+    try:
+        for k, v in zip(held, ("40", "-1"), strict=True):
+            spark.conf.set(k, v)
+        assert dict(graph.components(links).collect()) == want
+        assert len(files) > 2 and set(files[1:]) == {1} and not [p for p in plans[1:] if "Exchange" in p]
+        monkeypatch.setattr(graph, "FEW_LINKS", 0)
+        assert dict(graph.components(links).collect()) == want
+        assert "Exchange" in plans[-1]
+    finally:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+
+
 # ---------------------------------------------------------------- 4: toxicity
 
 
