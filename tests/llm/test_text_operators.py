@@ -761,6 +761,22 @@ def test_fuzzy_lines_leave_no_tables_of_bands_and_no_shuffle_files(spark):
     assert gone.count() > 100 and spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled") == "false"
 
 
+def test_fuzzy_lines_drop_the_table_of_all_lines_before_the_late_step(spark, monkeypatch):
+    rows = [(k, "\n".join([f"line {k % 7} of a document that others have too", f"{k * k * 7919} stands alone {k * 104729}"])) for k in range(40)]
+    folder, held, late = common.shared_dir(spark).removeprefix("file:"), [], lines.late_links
+    before = set(os.listdir(folder))
+
+    def seen(*args):
+        new = [t for t in set(os.listdir(folder)) - before if not t.startswith(".")]
+        held.append({c for t in new for c in spark.read.parquet(f"{folder}/{t}").columns})
+        return late(*args)
+
+    monkeypatch.setattr(lines, "late_links", seen)
+    gone = {(r["doc_id"], r["ln"]) for r in lines.repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(held) == 1 and "line" in held[0] and not {"h1", "at"} & held[0]
+    assert {(k, 0) for k in range(7, 40)} <= gone
+
+
 def test_short_lines_that_repeat(spark):
     rows = [(1, "released under the mit license.\nhome | about"), (2, "Released under the MIT license.\nhome | about"), (3, "short"), (4, "short")]
     got = {(r["doc_id"], r["ln"]) for r in lines.repeated_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
